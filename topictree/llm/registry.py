@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from topictree.llm import decontamination, exact_dedup, packing
+from topictree.llm import decontamination, exact_dedup, near_dup, packing
 
 
 def queries() -> dict:
     return {
         "op4_packing": packing.op4_packing,
+        "op5_minhash_near_dedup": near_dup.op5_minhash_near_dedup,
         "op8_exact_dedup": exact_dedup.op8_exact_dedup,
         "op10_benchmark_decontamination": decontamination.op10_benchmark_decontamination,
     }
