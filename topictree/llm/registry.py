@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from topictree.llm import decontamination, exact_dedup, near_dup, packing
+from topictree.llm import decontamination, exact_dedup, html_extraction, near_dup, packing, quality
 
 
 def queries() -> dict:
     return {
+        "op3_html_extraction": html_extraction.op3_html_extraction,
         "op4_packing": packing.op4_packing,
         "op5_minhash_near_dedup": near_dup.op5_minhash_near_dedup,
         "op8_exact_dedup": exact_dedup.op8_exact_dedup,
+        "op9_quality_classifier": quality.op9_quality_classifier,
         "op10_benchmark_decontamination": decontamination.op10_benchmark_decontamination,
     }
 
