@@ -30,7 +30,8 @@ STREAM_CONF = {
     "spark.sql.streaming.stateStore.providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider",
     "spark.sql.streaming.stateStore.rocksdb.boundedMemoryUsage": "true",
     "spark.sql.streaming.stateStore.rocksdb.maxMemoryUsageMB": "200",
-    "spark.sql.streaming.metricsEnabled": "false",
+    "spark.sql.streaming.stateStore.rocksdb.allowFAllocate": "false",  # else each partition's store reserves megabytes it doesn't fill
+    "spark.sql.streaming.stateStore.unloadOnCommit": "true",  # a store is closed as soon as its task has committed
 }
 STATE = "digest binary, best struct<void:boolean,doc_id:bigint,file:string,row:bigint>, group_size bigint"
 
