@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from topictree.llm import decontamination, exact_dedup, html_extraction, near_dup, packing, quality, toxicity
+from topictree.llm import decontamination, exact_dedup, html_extraction, language_model, near_dup, packing, quality, toxicity
 
 
 def queries() -> dict:
     return {
+        "op2_language_model": language_model.op2_language_model,
         "op3_html_extraction": html_extraction.op3_html_extraction,
         "op4_packing": packing.op4_packing,
         "op5_minhash_near_dedup": near_dup.op5_minhash_near_dedup,
