@@ -33,7 +33,25 @@ from pyspark.sql import functions as F
 
 SCHEMA = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
 DOC_END, SENTENCE_END, WORD_END = 0.0, 1.0, 24.0
-CACHE = 150_000
+CACHE = 250_000  # entries of a generation
+
+
+class Generations:
+    """A bounded dictionary that forgets what wasn't used while a generation filled up."""
+
+    def __init__(self, size: int):
+        self.size, self.young, self.old = size, {}, {}
+
+    def missing(self, keys: set[str]) -> set[str]:
+        """The keys that have no value yet; the others are young afterwards."""
+        young, old = self.young, self.old
+        if len(young) + len(keys) > self.size:
+            self.old, self.young = young, {}
+            young, old = self.young, self.old
+        keys = keys - young.keys()
+        again = keys & old.keys()
+        young.update((k, old[k]) for k in again)
+        return keys - again
 
 
 class WordCacheTokenizer:
@@ -54,39 +72,32 @@ class WordCacheTokenizer:
                 self.closes[k] = True
                 body = piece[:-4]
                 self.sentence[k] = bool(body) and set(body) <= set(".!?\"')*#%&$") and any(c in ".!?" for c in body)
-        self.chunks: dict[str, bytes] = {}
-        self.words: dict[str, bytes] = {}
+        self.chunks, self.words = Generations(CACHE), Generations(CACHE)
 
     def whole(self, text: str) -> bytes:
         return np.array(self.tok.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
     def learn(self, chunks: set[str]) -> dict[str, bytes]:
         cut = {c: self.split(c) for c in chunks}
-        new = list({w for ws in cut.values() for w in ws if w not in self.words})
-        if len(self.words) > CACHE:
-            self.words.clear()
-            new = list({w for ws in cut.values() for w in ws})
+        new = list(self.words.missing({w for ws in cut.values() for w in ws}))
+        known = self.words.young
         for lo in range(0, len(new), 4096):
             some = new[lo : lo + 4096]
             ids = np.array(self.tok.encode(" ".join(some), add_special_tokens=False).ids, dtype="<u4")
             ends = np.flatnonzero(self.closes[ids]) + 1
             if len(ends) == len(some):
                 raw, ends = ids.tobytes(), (4 * ends).tolist()
-                self.words.update(zip(some, [raw[a:b] for a, b in zip([0, *ends[:-1]], ends, strict=True)], strict=True))
+                known.update(zip(some, [raw[a:b] for a, b in zip([0, *ends[:-1]], ends, strict=True)], strict=True))
             else:
-                self.words.update((w, self.whole(w)) for w in some)
-        return {c: b"".join(map(self.words.__getitem__, ws)) for c, ws in cut.items()}
+                known.update((w, self.whole(w)) for w in some)
+        return {c: b"".join(map(known.__getitem__, ws)) for c, ws in cut.items()}
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         split = [None if self.odd(t) else (t if unicodedata.is_normalized("NFC", t) else unicodedata.normalize("NFC", t)).lower().split() for t in texts]
-        known = self.chunks
-        missing = {c for s in split if s for c in s if c not in known}
+        missing = self.chunks.missing({c for s in split if s for c in s})
         if missing:
-            if len(known) + len(missing) > CACHE:
-                known.clear()
-                missing = {c for s in split if s for c in s}
-            known.update(self.learn(missing))
-        get = known.__getitem__
+            self.chunks.young.update(self.learn(missing))
+        get = self.chunks.young.__getitem__
         return [np.frombuffer(self.whole(t) if s is None else b"".join(map(get, s)), dtype="<u4") for t, s in zip(texts, split, strict=True)]
 
 
@@ -95,20 +106,23 @@ def cuts(positions: np.ndarray, penalty: np.ndarray, length: int, open_cost: flo
 
     Neighbouring boundaries must be at most ``length`` apart.
     """
-    pos = [0, *positions.tolist()]
-    extra = [0.0, *penalty.tolist()]
-    at = {p: k for k, p in enumerate(pos)}
-    two = [1 << k for k in range(length.bit_length()) if 1 << k <= length]
+    places = np.concatenate(([0], positions))
+    pos, extra = places.tolist(), [0.0, *penalty.tolist()]
+    exact: list[list[int]] = [[] for _ in pos]  # predecessors at the distance of a power of two
+    for n in (1 << k for k in range(length.bit_length()) if 1 << k <= length):
+        k = np.searchsorted(places, places - n)
+        for j in np.flatnonzero(places[k] == places - n).tolist():
+            exact[j].append(int(k[j]))
     best, back = [0.0] * len(pos), [0] * len(pos)
     queue: deque[tuple[float, int]] = deque([(0.0, 0)])
     for j in range(1, len(pos)):
         p = pos[j]
         while pos[queue[0][1]] < p - length:
             queue.popleft()
-        cost, i = queue[0][0] + length - p, queue[0][1]
-        for n in two:
-            k = at.get(p - n)
-            if k is not None and best[k] < cost:
+        cost, i = queue[0]
+        cost += length - p
+        for k in exact[j]:
+            if best[k] < cost:
                 cost, i = best[k], k
         cost += open_cost + extra[j]
         best[j], back[j] = cost, i
