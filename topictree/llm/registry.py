@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from topictree.llm import decontamination, exact_dedup, html_extraction, language_model, near_dup, packing, quality, toxicity
+from topictree.llm import decontamination, exact_dedup, html_extraction, language_model, near_dup, packing, quality, suffix_dedup, toxicity
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op4_packing": packing.op4_packing,
         "op5_minhash_near_dedup": near_dup.op5_minhash_near_dedup,
         "op6_toxicity": toxicity.op6_toxicity,
+        "op7_suffix_array_dedup": suffix_dedup.op7_suffix_array_dedup,
         "op8_exact_dedup": exact_dedup.op8_exact_dedup,
         "op9_quality_classifier": quality.op9_quality_classifier,
         "op10_benchmark_decontamination": decontamination.op10_benchmark_decontamination,
