@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from topictree.llm import decontamination, exact_dedup, html_extraction, language_model, near_dup, packing, quality, suffix_dedup, toxicity
+from topictree.llm import decontamination, exact_dedup, html_extraction, language_model, near_dup, packing, quality, secrets, suffix_dedup, toxicity
 
 
 def queries() -> dict:
     return {
+        "op1_secret_scan": secrets.op1_secret_scan,
         "op2_language_model": language_model.op2_language_model,
         "op3_html_extraction": html_extraction.op3_html_extraction,
         "op4_packing": packing.op4_packing,

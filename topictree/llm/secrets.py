@@ -1,0 +1,154 @@
+"""Secret scan: candidates by pattern, false positives removed by a random forest.
+
+Only DataFrame functions and the JVM's forest are used. Candidates are unbroken runs of 16 or
+more key characters with a digit, or of capitals and digits. For each one the forest sees its
+length, shares of character classes, transitions between classes, distinct characters, the share
+of its letter triples that words of the corpus' dictionary have (dictionary coverage), the path,
+the assigned name and the neighbouring words. It is trained from labelled findings; ``findings``
+may be given, otherwise ``synthetic_findings`` makes labelled ones by rule: keys, tokens and
+passwords among numbers, digests, identifiers, file names, placeholders and long words.
+
+The dictionary is the ``dictionary_words`` most frequent words of all documents; its triples (at
+most 26**3 rows) are what is broadcast.
+
+Defined results: null or empty texts have no findings; null paths count as empty; null doc_ids
+keep their findings. Rows that repeat give repeated findings. Offsets count characters of the
+whole text. Extra columns are ignored. Texts are scanned whole; the secret itself leaves the
+operator only masked and as a digest.
+"""
+
+from __future__ import annotations
+
+from pyspark.ml.classification import RandomForestClassificationModel, RandomForestClassifier
+from pyspark.ml.feature import VectorAssembler
+from pyspark.ml.functions import vector_to_array
+from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from topictree.session import written
+
+KEY_CHARS = r"A-Za-z0-9+/_=\-"
+CANDIDATE = rf"(?<![{KEY_CHARS}.])(?:(?=[A-Za-z+/_=\-]*[0-9])[{KEY_CHARS}]{{16,}}|[A-Z0-9]{{16,}}(?![{KEY_CHARS}]))"
+# Names under which secrets are assigned, words before digests and identifiers, signs of placeholders, known key beginnings.
+NAMED = r"(?i)(passw(or)?d|passwd|pwd|secret|token|api|key|auth|bearer|credential|private|access)"
+BENIGN = r"(?i)(commit|sha\d*|md5|digest|checksum|hash|uuid|guid|isbn|card|phone|tel|version|build|release|file|image|order|invoice|etag|rev|revision)"
+PLACEHOLDER = r"(?i)(example|dummy|x{4}|placeholder|changeme|sample|your[_-]|0{6}|1234567|abcdef0|redacted|todo)"
+PREFIX = r"^(AKIA|ASIA|ghp_|gho_|xox[abp]-|sk_live_|sk-|AIza|glpat-|eyJ)"
+TEST_PATH = r"(?i)(^|[/_.-])(tests?|examples?|fixtures?|docs?|samples?|mocks?)([/_.-]|$)"
+FEATURES = ["size", "upper", "lower", "digit", "sign", "moves", "distinct", "hex", "cover", "named", "benign", "placeholder", "prefix", "assigned", "test_path", "slashes", "left_known", "right_known"]
+
+
+def candidates(docs: DataFrame, path: str | None) -> DataFrame:
+    """One row per candidate: doc_id, path, start, length, candidate, two words before it and one after."""
+    has = docs.where(F.col("text").rlike(CANDIDATE)).select(
+        "doc_id", F.coalesce(F.col(path) if path else F.lit(""), F.lit("")).alias("path"), F.monotonically_increasing_id().alias("row"),
+        F.split("text", CANDIDATE, -1).alias("pieces"), F.expr(f"regexp_extract_all(text, r'{CANDIDATE}', 0)").alias("found"),
+    )
+    each = has.select("doc_id", "path", "row", "pieces", F.posexplode("found").alias("k", "candidate"))
+    before, after = F.element_at("pieces", F.col("k") + 1), F.element_at("pieces", F.col("k") + 2)
+    left, right = F.split(F.trim(F.regexp_replace(F.substring(before, -80, 80), r"\s+", " ")), " "), F.split(F.trim(F.regexp_replace(F.substring(after, 1, 80), r"\s+", " ")), " ")
+    each = each.select("doc_id", "path", "row", "k", "candidate", F.length(before).alias("gap"), F.element_at(left, -1).alias("left1"), F.coalesce(F.try_element_at(left, F.lit(-2)), F.lit("")).alias("left2"), F.element_at(right, 1).alias("right1"))
+    upto = Window.partitionBy("row").orderBy("k")
+    start = F.sum(F.col("gap") + F.length("candidate")).over(upto) - F.length("candidate")
+    return each.withColumn("start", start.cast("bigint")).drop("row", "gap")
+
+
+def dictionary(docs: DataFrame, words: int) -> DataFrame:
+    """The most frequent words of three letters or more."""
+    each = docs.select(F.explode(F.split(F.lower("text"), r"[^a-z]+")).alias("word")).where(F.length("word") >= 3)
+    return each.groupBy("word").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "word").limit(words)
+
+
+def triples(word: Column) -> Column:
+    return F.transform(F.sequence(F.lit(1), F.length(word) - 2), lambda i: F.substring(word, i, F.lit(3)))
+
+
+def featured(found: DataFrame, words: DataFrame) -> DataFrame:
+    """``found`` with the columns of FEATURES; every row needs a unique ``id``."""
+    assigned = F.regexp_extract("candidate", r"^([A-Za-z_\-]{2,})[=](.{8,})$", 1)
+    secret = F.when(assigned != "", F.regexp_extract("candidate", r"^([A-Za-z_\-]{2,})[=](.{8,})$", 2)).otherwise(F.col("candidate"))
+    x = found.withColumn("name", assigned).withColumn("secret", secret).withColumn("letters", F.lower(F.regexp_replace("secret", r"[^A-Za-z]", "")))
+    known = F.broadcast(words.select(F.explode(triples(F.col("word"))).alias("triple")).distinct())  # at most 26**3 rows
+    parts = x.where(F.length("letters") >= 3).select("id", F.explode(triples(F.col("letters"))).alias("triple"))
+    cover = parts.join(known.withColumn("hit", F.lit(1.0)), "triple", "left").groupBy("id").agg((F.sum("hit") / F.count(F.lit(1))).alias("cover"))
+    few = F.broadcast(words.select(F.col("word"), F.lit(1.0).alias("known")))  # at most ``dictionary_words`` rows
+    bare = lambda c: F.lower(F.regexp_replace(c, r"[^A-Za-z]", ""))
+    x = x.join(cover, "id", "left").withColumn("l", bare("left1")).withColumn("r", bare("right1"))
+    x = x.join(few.select(F.col("word").alias("l"), F.col("known").alias("left_known")), "l", "left").join(few.select(F.col("word").alias("r"), F.col("known").alias("right_known")), "r", "left")
+    n = F.length("secret")
+    share = lambda pattern: (F.length(F.regexp_replace("secret", pattern, "")) / n)
+    classes = F.regexp_replace(F.regexp_replace(F.regexp_replace(F.regexp_replace("secret", "[a-z]+", "\u0001"), "[A-Z]+", "\u0002"), "[0-9]+", "\u0003"), "[^\u0001-\u0003]+", "\u0004")
+    near = F.concat_ws(" ", "name", "left2", "left1")
+    flag = lambda c: c.cast("double")
+    return x.select(
+        *found.columns, "name", "secret", n.cast("double").alias("size"), share("[^A-Z]").alias("upper"), share("[^a-z]").alias("lower"), share("[^0-9]").alias("digit"), share("[A-Za-z0-9]").alias("sign"),
+        (F.length(classes) / n).alias("moves"), (F.size(F.array_distinct(F.split("secret", ""))) / n).alias("distinct"), flag(F.col("secret").rlike("^[0-9a-f]+$")).alias("hex"), F.coalesce("cover", F.lit(0.0)).alias("cover"),
+        flag(near.rlike(NAMED)).alias("named"), flag(near.rlike(BENIGN)).alias("benign"), flag(F.col("candidate").rlike(PLACEHOLDER)).alias("placeholder"), flag(F.col("secret").rlike(PREFIX)).alias("prefix"),
+        flag((F.col("name") != "") | F.col("left1").rlike(r"[=:\"']$")).alias("assigned"), flag(F.col("path").rlike(TEST_PATH)).alias("test_path"), (F.length("secret") - F.length(F.regexp_replace("secret", "/", ""))).cast("double").alias("slashes"),
+        F.coalesce("left_known", F.lit(0.0)).alias("left_known"), F.coalesce("right_known", F.lit(0.0)).alias("right_known"),
+    )
+
+
+def synthetic_findings(spark: SparkSession, words: DataFrame, n: int = 6000) -> DataFrame:
+    """Labelled findings by rule: id, candidate, left2, left1, right1, path, label.
+
+    Characters come from hashes of the row's number, neighbours from the dictionary.
+    """
+    draw = lambda salt, size: F.pmod(F.xxhash64("id", F.lit(salt)), F.lit(size))
+    one = lambda letters, salt: F.substring(F.lit(letters), (draw(salt, len(letters)) + 1).cast("int"), F.lit(1))
+    run = lambda letters, size, salt: F.concat(*[one(letters, salt * 1000 + k) for k in range(size)])
+    caps, hexes, base, digits = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "0123456789abcdef", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/", "0123456789"
+    plain = base[:62]
+    cut = lambda c, least, most, salt: F.substring(c, F.lit(1), (draw(salt, most - least + 1) + least).cast("int"))
+    pick = lambda salt, *options: F.element_at(F.array(*[o if isinstance(o, Column) else F.lit(o) for o in options]), (draw(salt, len(options)) + 1).cast("int"))
+    bag = words.agg(F.sort_array(F.collect_list("word")).alias("bag"))
+    word = lambda salt: F.coalesce(F.try_element_at("bag", (F.pmod(F.xxhash64("id", F.lit(salt)), F.greatest(F.size("bag"), F.lit(1))) + 1).cast("int")), F.lit("word"))
+    names, quoted = ("token", "secret", "api_key", "auth", "access_key", "password"), ("=", ":", "= \"", ": \"", "\"")
+    kinds = [  # candidate, left2, left1, label
+        (F.concat(F.lit("AKIA"), run(caps, 16, 1)), word(11), word(12), 1),
+        (run(hexes, 40, 2), pick(21, *names), pick(22, *quoted), 1),
+        (F.concat(pick(31, "password", "passwd", "secret", "api_key", "token"), F.lit("="), cut(run(hexes, 32, 3), 16, 32, 32)), word(33), word(34), 1),
+        (cut(run(base, 44, 4), 24, 44, 41), pick(42, *names), pick(43, *quoted), 1),
+        (F.concat(pick(51, "ghp_", "sk_live_", "glpat-", "AIza"), run(plain, 32, 5)), word(52), word(53), 1),
+        (F.concat(pick(61, "pwd", "password", "secret"), F.lit("="), cut(run(plain, 24, 6), 14, 24, 62)), word(63), word(64), 1),
+        (run(digits, 16, 7), word(71), word(72), 0),
+        (cut(run(digits, 24, 8), 16, 24, 81), word(82), pick(83, "order", "card", "phone", "invoice"), 0),
+        (run(hexes, 40, 9), word(91), pick(92, "commit", "sha1", "revision", "checksum"), 0),
+        (F.concat_ws("-", run(hexes, 8, 101), run(hexes, 4, 102), run(hexes, 4, 103), run(hexes, 4, 104), run(hexes, 12, 105)), word(106), pick(107, "uuid", "id", "request", word(108)), 0),
+        (F.concat(word(111), F.lit("-"), word(112), F.lit("-"), word(113), F.lit("-"), run(digits, 4, 11), word(114)), word(115), word(116), 0),
+        (pick(121, F.concat(F.lit("AKIA"), F.lit("XXXXXXXX"), F.lit("EXAMPLE1")), F.concat(F.lit("your_"), word(122), F.lit("_key_1234567")), F.lit("password=changeme1234567"), F.concat(F.lit("sample"), run(digits, 12, 12))), pick(123, *names), pick(124, *quoted), 0),
+        (F.upper(F.concat(word(131), word(132), word(133), word(134), word(135))), word(136), word(137), 0),
+        (F.concat(F.lit("/usr/lib/"), word(141), F.lit("/"), word(142), F.lit("64/"), word(143)), word(144), word(145), 0),
+        (F.concat(run(digits, 4, 151), F.lit("-"), run(digits, 2, 152), F.lit("-"), run(digits, 2, 153), F.lit("T"), run(digits, 6, 154)), word(155), pick(156, "version", "build", word(157)), 0),
+        (F.concat(word(161), word(162), run(digits, 2, 163), word(164), word(165)), word(166), word(167), 0),
+    ]
+    made = F.element_at(F.array(*[F.struct(c.alias("candidate"), a.alias("left2"), b.alias("left1"), F.lit(y).cast("double").alias("label")) for c, a, b, y in kinds]), (F.pmod("id", F.lit(len(kinds))) + 1).cast("int"))
+    path = pick(5, "src1", "src2", "src/main", "app/config", "notes", "src/main", "app")
+    rows = spark.range(n).crossJoin(F.broadcast(bag))  # one row of words
+    return rows.select(F.col("id"), made.alias("m"), word(6).alias("right1"), path.alias("path")).select("id", "m.*", "right1", "path")
+
+
+def forest(spark: SparkSession, words: DataFrame, findings: DataFrame | None = None, *, trees: int = 40, depth: int = 8) -> RandomForestClassificationModel:
+    """Trains the forest; ``findings``: candidate, left2, left1, right1, path, label."""
+    given = synthetic_findings(spark, words) if findings is None else findings.withColumn("id", F.monotonically_increasing_id())
+    rows = written(featured(given, words).select("label", *FEATURES), "secret-training").coalesce(2)
+    x = VectorAssembler(inputCols=FEATURES, outputCol="features").transform(rows)
+    return RandomForestClassifier(numTrees=trees, maxDepth=depth, seed=11, featureSubsetStrategy="sqrt").fit(x)
+
+
+def scan(docs: DataFrame, *, path: str | None = None, findings: DataFrame | None = None, dictionary_words: int = 5000, cut: float = 0.5) -> DataFrame:
+    """All candidates of all documents with the forest's probability and decision."""
+    spark = docs.sparkSession
+    words = written(dictionary(docs, dictionary_words), "secret-words")
+    model = forest(spark, words, findings)
+    found = written(candidates(docs, path).withColumn("id", F.monotonically_increasing_id()), "secret-candidates")
+    x = VectorAssembler(inputCols=FEATURES, outputCol="features").transform(featured(found, words))
+    p = F.element_at(vector_to_array("probability"), 2)
+    scored = model.transform(x).withColumn("score", p)
+    kind = F.when(F.col("secret").rlike("^AKIA[A-Z2-7]{16}$"), "access_key").when(F.lower("name").rlike("passw|pwd"), "password").when(F.concat_ws(" ", "left2", "left1", "name").rlike(NAMED), "token").otherwise("other")
+    return scored.select("doc_id", "start", F.length("candidate").cast("bigint").alias("length"), kind.alias("kind"), F.concat(F.substring("secret", 1, 4), F.lit("...")).alias("masked"), F.sha2("secret", 256).alias("secret_sha256"), "score", (F.col("score") >= cut).alias("is_secret"))
+
+
+def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All secret candidates of the documents, with source as path."""
+    return scan(spark.read.parquet(f"{sf_dir}/documents.parquet"), path="source")
