@@ -131,12 +131,19 @@ def document_frequencies(docs: DataFrame) -> DataFrame:
     return docs.select("text").mapInPandas(count, "cell int, n bigint").groupBy("cell").agg(F.sum("n").alias("n"))
 
 
-def idf_table(docs: DataFrame, slope: float) -> np.ndarray:
-    """idf of each cell, at most WIDTH numbers on the driver."""
+def idf_table(docs: DataFrame, slope: float, block: int = 1 << 14) -> np.ndarray:
+    """idf of each cell; WIDTH numbers reach the driver, packed in blocks."""
     n_docs = docs.count()
-    got = document_frequencies(docs).toPandas()
+
+    def pack(rows: pd.DataFrame) -> pd.DataFrame:
+        dense = np.zeros(block)
+        dense[rows["cell"].to_numpy() % block] = rows["n"].to_numpy()
+        return pd.DataFrame({"k": rows["k"].iloc[:1], "loads": [dense.tobytes()]})
+
+    blocks = document_frequencies(docs).withColumn("k", F.expr(f"int(cell / {block})")).groupBy("k").applyInPandas(pack, "k int, loads binary")
     load = np.zeros(WIDTH)
-    load[got["cell"].to_numpy()] = got["n"].to_numpy()
+    for r in blocks.collect():
+        load[r.k * block : (r.k + 1) * block] = np.frombuffer(r.loads)
     df = np.clip(load - load.sum() / WIDTH, 1, n_docs + 1)
     return (1 + slope * np.log((n_docs + 1) / df) / max(np.log(n_docs + 1), 1)).astype(np.float32)
 
