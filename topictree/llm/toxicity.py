@@ -79,18 +79,18 @@ class ChainField:
         n = len(t.f)
         if not n:
             return (np.zeros(0), np.zeros((2, 2))) if pairs else np.zeros(0)
-        score = self.e[t.f].sum(1) + self.bias
+        score = sum(self.e[t.f[:, c]] for c in range(t.f.shape[1])) + self.bias
         s, longest = t.sequence[-1] + 1, t.place.max() + 1
-        x = np.zeros((longest, s))
+        x = np.zeros((longest, s), dtype=np.float32)
         x[t.place, t.sequence] = score
         size = np.bincount(t.sequence, minlength=s)
         (aa, ab), (ba, bb) = self.trans
-        f = np.zeros((longest, 2, s))
+        f = np.zeros((longest, 2, s), dtype=np.float32)
         f[0, 1] = x[0]
         for k in range(1, longest):
             f[k, 0] = np.logaddexp(f[k - 1, 0] + aa, f[k - 1, 1] + ba)
             f[k, 1] = np.logaddexp(f[k - 1, 0] + ab, f[k - 1, 1] + bb) + x[k]
-        b = np.zeros((longest, 2, s))
+        b = np.zeros((longest, 2, s), dtype=np.float32)
         for k in range(longest - 2, -1, -1):
             inside = size > k + 1
             b[k, 0] = np.where(inside, np.logaddexp(aa + b[k + 1, 0], ab + x[k + 1] + b[k + 1, 1]), 0)
@@ -113,11 +113,10 @@ class ChainField:
         seen = np.zeros((2, 2))
         inner = t.place[1:] > 0
         np.add.at(seen, (y[:-1][inner], y[1:][inner]), 1)
-        flat = t.f.ravel()
         for _ in range(epochs):
             p, counts = self.marginals(t, True)
             d = y - p
-            g = np.bincount(flat, np.repeat(d, t.f.shape[1]), minlength=1 << BITS) - decay * len(y) * 0.01 * self.e
+            g = sum(np.bincount(t.f[:, c], d, minlength=1 << BITS) for c in range(t.f.shape[1])) - decay * len(y) * 0.01 * self.e
             ge += g * g
             self.e += rate * g / np.sqrt(ge)
             db = d.sum()
@@ -161,7 +160,7 @@ def likelihood_ratio(n1: np.ndarray, n0: np.ndarray, d1: int, d0: int) -> np.nda
     return np.where(n1 > n * q, g, 0)
 
 
-def fit_from_texts(texts: list[str], y: np.ndarray, *, rounds: int = 3, epochs: int = 25, strict: float = 16.0) -> ChainField:
+def fit_from_texts(texts: list[str], y: np.ndarray, *, rounds: int = 2, epochs: int = 20, strict: float = 16.0) -> ChainField:
     """A field from texts with document labels (1 toxic)."""
     first = {}
     for k, x in enumerate(texts):
@@ -205,7 +204,7 @@ def fit_from_texts(texts: list[str], y: np.ndarray, *, rounds: int = 3, epochs:
     return field
 
 
-def fitted(docs: DataFrame, labels: DataFrame, *, column: str = "toxic", sample: int = 4000, **how) -> ChainField:
+def fitted(docs: DataFrame, labels: DataFrame, *, column: str = "toxic", sample: int = 1500, **how) -> ChainField:
     got = labelled_sample(docs, labels, column, sample).toPandas().sort_values("doc_id", kind="stable")
     return fit_from_texts(got["text"].tolist(), got["y"].to_numpy(), **how)
 
