@@ -113,10 +113,17 @@ class AttentionBags:
         bag = np.add.reduceat(a[:, None] * h, first)
         return z, h, t, s, a, first, bag, _sigmoid(bag @ p["v"] + p["c"])
 
-    def fit(self, x: np.ndarray, row: np.ndarray, y: np.ndarray, steps: int = 400, rate: float = 0.02, decay: float = 1e-4):
+    def fit(self, x: np.ndarray, row: np.ndarray, y: np.ndarray, steps: int = 400, rate: float = 0.02, decay: float = 1e-4, bags: int = 256, seed: int = 5):
+        """Rows are numbered from 0 and ordered; each step takes ``bags`` of them."""
         self.mean, self.sd = x.mean(0), x.std(0) + 1e-3
         p, m, v = self.p, {}, {}
+        all_x, all_row, all_y, rng = x, row, y, np.random.default_rng(seed)
+        edge = np.searchsorted(all_row, np.arange(len(all_y) + 1))
         for k in range(1, steps + 1):
+            some = rng.choice(len(all_y), min(bags, len(all_y)), replace=False)
+            size = edge[some + 1] - edge[some]
+            row = np.repeat(np.arange(len(some)), size)
+            x, y = all_x[np.arange(len(row)) + np.repeat(edge[some] - np.cumsum(size) + size, size)], all_y[some]
             z, h, t, s, a, first, bag, out = self.forward(x, row)
             d = (out - y) / len(y)
             db = d[:, None] * p["v"]
@@ -156,7 +163,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, column: str, sample: int
     return docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(some), "doc_id")  # at most ``sample`` rows of two numbers
 
 
-def fitted(docs: DataFrame, labels: DataFrame, *, column: str = "quality", sample: int = 6000) -> AttentionBags | None:
+def fitted(docs: DataFrame, labels: DataFrame, *, column: str = "quality", sample: int = 3000) -> AttentionBags | None:
     """A model from the rows of ``labels``; None without any."""
 
     def statistics(batches):
@@ -164,14 +171,16 @@ def fitted(docs: DataFrame, labels: DataFrame, *, column: str = "quality", sampl
             texts = batch["text"].tolist()
             for lo, hi in kernel.slices(texts):
                 x, row = passages(texts[lo:hi])
-                yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy()[lo:hi][row], "y": batch["y"].to_numpy()[lo:hi][row], "x": list(x)})
+                bags = [b.tobytes() for b in np.split(x, np.searchsorted(row, np.arange(1, hi - lo)))]
+                yield pd.DataFrame({"doc_id": batch["doc_id"].iloc[lo:hi], "y": batch["y"].iloc[lo:hi], "x": bags})
 
-    got = labelled_sample(docs, labels, column, sample).mapInPandas(statistics, "doc_id bigint, y double, x array<float>").toPandas()
+    got = labelled_sample(docs, labels, column, sample).mapInPandas(statistics, "doc_id bigint, y double, x binary").toPandas()
     if not len(got):
         return None
     got = got.sort_values("doc_id", kind="stable")
-    _, at, row = np.unique(got["doc_id"].to_numpy(), return_index=True, return_inverse=True)
-    return AttentionBags().fit(np.stack(got["x"].to_numpy()).astype(np.float64), row, got["y"].to_numpy()[at])
+    bags = [np.frombuffer(b, dtype=np.float32).reshape(-1, N_FEATURES) for b in got["x"]]
+    row = np.repeat(np.arange(len(bags)), [len(b) for b in bags])
+    return AttentionBags().fit(np.concatenate(bags).astype(np.float64), row, got["y"].to_numpy())
 
 
 def fold(ids, n: int) -> np.ndarray:
