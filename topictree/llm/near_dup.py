@@ -214,7 +214,7 @@ def components(links: DataFrame, name: str) -> DataFrame:
             return label
 
 
-def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 10, rows: int = 3, idf_slope: float = 0.25, pivots: int = 8) -> DataFrame:
+def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 10, rows: int = 3, idf_slope: float = 0.25, pivots: int = 64) -> DataFrame:
     """(doc_id, class_id, class_size, copies): the classes of all documents, one row per row of ``docs``."""
     spark = docs.sparkSession
     named = docs.where("doc_id is not null").select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
@@ -227,9 +227,9 @@ def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 10, rows:
     central = places.groupBy("doc").agg(F.sum("n").alias("central"))
     members = written(places.drop("n").join(central, "doc"), "near-members")
     texts = written(named.join(members.select(F.col("doc").alias("doc_id")).distinct(), "doc_id").dropDuplicates(["doc_id"]), "near-texts")
-    links = spark.createDataFrame([], "a bigint, b bigint, similarity double")
     first = F.max_by("doc", F.struct("central", -F.col("doc")))
-    label = members.select(F.col("doc").alias("node"), F.col("doc").alias("label")).distinct()
+    label = written(members.select(F.col("doc").alias("node"), F.col("doc").alias("label")).distinct(), "near-class")
+    first_round = True
     done = None  # (bucket, pivot) that has been compared with all others of its bucket
     while True:
         if done is None:
@@ -248,12 +248,19 @@ def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 10, rows:
                 break
             of = label.select(F.col("node").alias("doc"), F.col("label").alias("l1"))
             pairs = pairs.join(of, "doc").join(of.select(F.col("doc").alias("pivot"), F.col("l1").alias("l2")), "pivot").where("l1 <> l2")
-        pairs = pairs.select(F.least("doc", "pivot").alias("a"), F.greatest("doc", "pivot").alias("b")).distinct()
-        new = written(verified(pairs, texts, idf, least), "near-links")
-        links = links.unionByName(new)
+        pairs = written(pairs.select(F.least("doc", "pivot").alias("a"), F.greatest("doc", "pivot").alias("b")).distinct(), "near-pairs")
         done = chosen if done is None else done.unionByName(chosen)
-        linked = components(links, "near")
-        label = written(members.select(F.col("doc").alias("node")).distinct().join(linked, "node", "left").select("node", F.coalesce("label", "node").alias("label")), "near-class")
+        new = written(verified(pairs, texts, idf, least), "near-links")
+        if first_round:
+            joined = new
+        else:  # links between classes make a smaller graph
+            of = label.withColumnRenamed("label", "l")
+            joined = new.join(of.withColumnRenamed("node", "a").withColumnRenamed("l", "la"), "a").join(of.withColumnRenamed("node", "b").withColumnRenamed("l", "lb"), "b").where("la <> lb")
+            joined = written(joined.select(F.least("la", "lb").alias("a"), F.greatest("la", "lb").alias("b")).distinct(), "near-merged")
+        first_round = False
+        if joined.limit(1).count():
+            merged = components(joined, "near").select(F.col("node").alias("label"), F.col("label").alias("new"))
+            label = written(label.join(merged, "label", "left").select("node", F.coalesce("new", "label").alias("label")), "near-class")
     of_rep = copies.join(label.withColumnRenamed("node", "rep"), "rep", "left").select("d1", "d2", "copies", F.coalesce("label", "rep").alias("class_id"))
     of_rep = written(of_rep, "near-reps")
     size = written(of_rep.groupBy("class_id").agg(F.sum("copies").alias("class_size")), "near-class-sizes")
