@@ -25,14 +25,17 @@ def tokens(docs: DataFrame, text: str = "text", *, pattern: str = WORD, stop: Da
         banned = F.array(*[F.lit(s) for s in stop]) if stop else F.array().cast("array<string>")
         words = F.filter(words, lambda w: ~F.array_contains(banned, w))
     if stemmer is not None:
-        words = F.transform(words, stemmer)
+        words = F.transform(words, lambda w: stemmer(w))
     out = docs.withColumn("terms", words)
     if ngrams > 1:
         w = F.col("terms")  # a column of its own, so that its expression isn't repeated for each element
         parts = [w]
         for n in range(2, ngrams + 1):
             shifted = [F.slice(w, F.lit(k + 1), F.greatest(F.size(w) - (n - 1), F.lit(0))) for k in range(n)]
-            parts.append(F.transform(F.arrays_zip(*[x.alias(f"p{k}") for k, x in enumerate(shifted)]), lambda x, n=n: F.concat_ws(" ", *[x[str(k)] for k in range(n)])))
+            joined = shifted[0]
+            for x in shifted[1:]:
+                joined = F.zip_with(joined, x, lambda a, b: F.concat_ws(" ", a, b))
+            parts.append(joined)
         out = out.withColumn("terms", F.concat(*parts))
     return out
 
