@@ -8,14 +8,16 @@ to a cell is taken off on average. The sketch is what travels to the tasks: 4 by
 whatever the corpus.
 
 Each document gets bands x rows consistent weighted samples; documents that agree in a band
-share a bucket and two that reach 0.8 do so in some band with probability 0.999. Candidates are
+share a bucket and two that reach 0.8 do so in some of the 18 bands of 5 with probability 0.999. Candidates are
 verified by the weighted Jaccard similarity of their whole texts.
 
 Copies (equal word sequences) are folded into one representative first. Within a bucket no pairs
 are listed: the member that shares most bucket places overall is the pivot and is compared with
-every other one; buckets whose members are still in different classes get further pivots, one
-for each class, until every class of every bucket has been compared with all members outside it.
-Classes are the connected components of the verified links.
+every other one. Where members are still in different classes, each class sends a lead (in half of
+the buckets the most central member, in the others any), and leads are compared with each other
+until every one has been. A document thus meets the centre of each class and about as many of its
+members as they share bands; a link is missed only if none of these reaches the similarity while
+another member does. Classes are the connected components of the verified links.
 
 Defined results: a null text counts as empty; equal texts (empty ones too) form a class; texts
 under five words have one shingle of all their words. Null doc_ids take no part in classes (each
@@ -214,7 +216,7 @@ def components(links: DataFrame, name: str) -> DataFrame:
             return label
 
 
-def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 10, rows: int = 3, idf_slope: float = 0.25, pivots: int = 64) -> DataFrame:
+def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 18, rows: int = 5, idf_slope: float = 0.25, pivots: int = 64) -> DataFrame:
     """(doc_id, class_id, class_size, copies): the classes of all documents, one row per row of ``docs``."""
     spark = docs.sparkSession
     named = docs.where("doc_id is not null").select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
@@ -227,7 +229,11 @@ def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 10, rows:
     central = places.groupBy("doc").agg(F.sum("n").alias("central"))
     members = written(places.drop("n").join(central, "doc"), "near-members")
     texts = written(named.join(members.select(F.col("doc").alias("doc_id")).distinct(), "doc_id").dropDuplicates(["doc_id"]), "near-texts")
+    # the member that leads: the most central one in half of the buckets, any one in the others, so that a
+    # document meets several members of a large class
+    drawn = F.when(F.col("bucket") % 2 == 0, F.col("central")).otherwise(F.xxhash64("bucket", "doc"))
     first = F.max_by("doc", F.struct("central", -F.col("doc")))
+    lead = F.max_by("doc", F.struct(drawn, -F.col("doc")))
     label = written(members.select(F.col("doc").alias("node"), F.col("doc").alias("label")).distinct(), "near-class")
     first_round = True
     done = None  # (bucket, pivot) that has been compared with all others of its bucket
@@ -237,12 +243,13 @@ def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 10, rows:
         else:
             classed = members.join(label.withColumnRenamed("node", "doc"), "doc")
             open_ = classed.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("bucket")
-            leads = written(classed.groupBy("bucket", "label").agg(first.alias("pivot"), F.max("central").alias("central")), "near-leads").join(written(open_, "near-open"), "bucket", "left_semi")
-            leads = leads.join(done, ["bucket", "pivot"], "left_anti")
+            every = classed.groupBy("bucket", "label").agg(lead.alias("pivot"), F.max("central").alias("central"))
+            every = written(written(every, "near-leads").join(written(open_, "near-open"), "bucket", "left_semi"), "near-open-leads")
+            leads = every.join(done, ["bucket", "pivot"], "left_anti")
             rank = F.row_number().over(Window.partitionBy("bucket").orderBy(F.desc("central"), "pivot"))
             chosen = leads.withColumn("k", rank).where(F.col("k") <= pivots).select("bucket", "pivot")
         chosen = written(chosen, "near-pivots")
-        pairs = members.join(chosen, "bucket").where("doc <> pivot")
+        pairs = (members if done is None else every.select("bucket", F.col("pivot").alias("doc"))).join(chosen, "bucket").where("doc <> pivot")
         if done is not None:
             if not chosen.limit(1).count():
                 break
