@@ -166,7 +166,7 @@ def sampled(word: np.ndarray, context: np.ndarray, c: np.ndarray, n_words: int,
             p_shape = (np.maximum(cs - ds * ts, 0) + shape_new[s_shape] * root[s_word]) / (as_ + totals.shape_c[s_shape])
             mean += (np.maximum(c - df * t, 0) + fine_new[context] * p_shape[of]) / (af + totals.fine_c[context])
     cr = np.bincount(s_word, ts, minlength=n_words)
-    sums = np.concatenate((np.bincount(context, t, minlength=CONTEXTS), np.bincount(s_shape, cs, minlength=SHAPES), np.bincount(s_shape, ts, minlength=SHAPES), [cr.sum(), known.sum()], [(x == k).sum() for x in (c, cs, cr) for k in (1, 2)]))
+    sums = np.concatenate((np.bincount(context, t, minlength=CONTEXTS), np.bincount(s_shape, cs, minlength=SHAPES), np.bincount(s_shape, ts, minlength=SHAPES), [cr.sum(), known.sum()], [(x == k).sum() for x in (c, cs, cr) for k in (1, 2)])).astype(np.float64)
     return mean / max(keep, 1), sums
 
 
