@@ -11,13 +11,15 @@ Each document gets bands x rows consistent weighted samples; documents that agre
 share a bucket and two that reach 0.8 do so in some of the 18 bands of 5 with probability 0.999. Candidates are
 verified by the weighted Jaccard similarity of their whole texts.
 
-Copies (equal word sequences) are folded into one representative first. Within a bucket no pairs
-are listed: the member that shares most bucket places overall is the pivot and is compared with
-every other one. Where members are still in different classes, each class sends a lead (in half of
-the buckets the most central member, in the others any), and leads are compared with each other
-until every one has been. A document thus meets the centre of each class and about as many of its
-members as they share bands; a link is missed only if none of these reaches the similarity while
-another member does. Classes are the connected components of the verified links.
+Copies (equal word sequences) are folded into one representative first. In each bucket the member
+that shares most bucket places overall is the pivot and is compared with every other one. What is
+then still in different classes is compared in full: every pair of members that share a bucket and
+aren't in one class yet, unless a bound excludes it. The bounds are exact: 1 - similarity is a
+metric, so the distances of two such members to the pivot differ by at most 1 - ``least``, and their
+total weights by a factor of at most ``least``. Buckets are cut into blocks by distance and class,
+and each two blocks that may hold a link go to one group of texts, so a text travels once for a
+block it meets and not once for a member. Of the buckets that a pair shares the first one compares
+it. Classes are the connected components of all the links.
 
 Defined results: a null text counts as empty; equal texts (empty ones too) form a class; texts
 under five words have one shingle of all their words. Null doc_ids take no part in classes (each
@@ -186,8 +188,8 @@ def similarity(texts_a: list[str], texts_b: list[str], idf: np.ndarray) -> np.nd
     return shared / np.maximum(total - shared, 1e-12)
 
 
-def verified(pairs: DataFrame, texts: DataFrame, idf, least: float) -> DataFrame:
-    """The pairs (a, b) whose whole texts reach the similarity."""
+def compared(pairs: DataFrame, texts: DataFrame, idf) -> DataFrame:
+    """The pairs (a, b) with the similarity of their whole texts."""
     one = texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta"))
     two = texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb"))
 
@@ -195,13 +197,93 @@ def verified(pairs: DataFrame, texts: DataFrame, idf, least: float) -> DataFrame
         for batch in batches:
             ta, tb = batch["ta"].tolist(), batch["tb"].tolist()
             for lo, hi in kernel.slices([x + y for x, y in zip(ta, tb, strict=True)]):
-                s = similarity(ta[lo:hi], tb[lo:hi], idf.value)
-                part = batch.iloc[lo:hi][["a", "b"]].assign(similarity=s)
-                yield part[s >= least]
+                yield batch.iloc[lo:hi][["a", "b"]].assign(similarity=similarity(ta[lo:hi], tb[lo:hi], idf.value))
 
     return pairs.join(two, "b").join(one, "a").mapInPandas(check, "a bigint, b bigint, similarity double")
 
 
+def group_links(group: pd.DataFrame, idf: np.ndarray, least: float) -> pd.DataFrame:
+    """Links (a, b) between the labels of a group's documents, enough of them to connect all that are linked.
+
+    A row is a place of a document: its pair of blocks, side (0 or 1), bucket, distance to the
+    pivot, label, bands and text. Side 0 is compared with side 1, or within itself if there is none.
+    """
+    docs, first, doc = np.unique(group["doc"].to_numpy(), return_index=True, return_inverse=True)
+    texts, parts = group["text"].iloc[first].tolist(), []
+    for lo, hi in kernel.slices(texts):
+        row, h, count, _ = shingles(texts[lo:hi])
+        parts.append((row + lo, h, weights(h, count, idf)))
+    row, h, w = (np.concatenate(x) for x in zip(*parts, strict=True))
+    _, code = np.unique(h, return_inverse=True)
+    start, total = np.searchsorted(row, np.arange(len(docs) + 1)), np.bincount(row, w, minlength=len(docs))
+    bands = np.stack(group["bands"].iloc[first].tolist())
+    named, label = np.unique(group["label"].to_numpy()[first], return_inverse=True)
+    now = label.copy()  # labels with the links so far
+    slack = 1 - least + 1e-9
+    dense, links = np.zeros(int(code.max()) + 1), []
+    pair, side, bucket, far = (group[c].to_numpy() for c in ("pair", "side", "bucket", "far"))
+    order = np.lexsort((side, pair))
+    for places in np.split(order, np.flatnonzero(np.diff(pair[order])) + 1):
+        left, right = places[side[places] == 0], places[side[places] == 1]
+        band = int(np.flatnonzero(bands[doc[places[0]]] == bucket[places[0]])[0])
+        within = not len(right)
+        for i, x in enumerate(left):
+            other = left[i + 1 :] if within else right
+            y, me = doc[other], doc[x]
+            small, large = np.minimum(total[y], total[me]), np.maximum(total[y], total[me])
+            may = (now[y] != now[me]) & (np.abs(far[other] - far[x]) <= slack) & (small >= (least - 1e-9) * large)
+            y = y[may]
+            if band and len(y):
+                y = y[~(bands[y, :band] == bands[me, :band]).any(1)]
+            if not len(y):
+                continue
+            n = start[y + 1] - start[y]
+            at = np.cumsum(n) - n
+            here = np.arange(n.sum()) - np.repeat(at - start[y], n)
+            mine = slice(start[me], start[me + 1])
+            dense[code[mine]] = w[mine]
+            shared = np.add.reduceat(np.minimum(dense[code[here]], w[here]), at)
+            dense[code[mine]] = 0
+            for z in y[shared / np.maximum(total[y] + total[me] - shared, 1e-12) >= least]:
+                if now[z] != now[me]:
+                    links.append((named[label[me]], named[label[z]]))
+                    now[now == now[z]] = now[me]
+    found = np.array(links, dtype=np.int64).reshape(-1, 2)
+    return pd.DataFrame({"a": found.min(1), "b": found.max(1)})
+
+
+def block_links(places: DataFrame, texts: DataFrame, idf, least: float, block: int, chars: int = 4_000_000) -> DataFrame:
+    """Links (a, b) between the classes of ``places`` (bucket, doc, far, label, chars), the pivots left out."""
+    width = (1 - least) * 1.001 / 2  # members three bins apart are too far from each other
+    open_ = places.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("bucket")
+    places = written(places.join(open_, "bucket", "left_semi").withColumn("bin", F.floor(F.col("far") / width).cast("int")), "near-open")
+    large = places.groupBy("bucket", "bin", "label").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") * 2 >= block).select("bucket", "bin", "label", F.col("label").alias("owner"))
+    places = written(places.join(large, ["bucket", "bin", "label"], "left"), "near-owned")  # a large class has blocks of its own
+    tile = F.struct("bin", F.col("owner").isNotNull().alias("own"), F.coalesce("owner", F.lit(0)).alias("owner"))
+    placed = places.withColumn("tile", tile)
+    tiles = placed.groupBy("bucket", "tile").agg(F.count(F.lit(1)).alias("n"), F.greatest(F.ceil(F.count(F.lit(1)) / block), F.ceil(F.sum("chars") / chars)).alias("parts"))
+    tiles = written(tiles, "near-tiles")
+    blocks = tiles.select("bucket", "tile", (F.col("n") / F.col("parts")).alias("n"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("parts") - 1)).alias("k"))
+    one, two = (blocks.select("bucket", *(F.col(c).alias(f"{c}{i}") for c in ("tile", "k", "n"))) for i in "12")
+    near = F.abs(F.col("tile1.bin") - F.col("tile2.bin")) <= 2
+    same = F.col("tile1.own") & F.col("tile2.own") & (F.col("tile1.owner") == F.col("tile2.owner"))
+    pairs = one.join(two, "bucket").where((F.struct("tile1", "k1") <= F.struct("tile2", "k2")) & near & ~same)
+    pairs = pairs.withColumn("twin", (F.col("tile1") == F.col("tile2")) & (F.col("k1") == F.col("k2"))).withColumn("pair", F.monotonically_increasing_id())
+    pairs = written(pairs, "near-block-pairs")
+    rows = pairs.agg(F.sum(F.col("n1") + F.col("n2"))).first()[0] or 0
+    pool = F.pmod(F.xxhash64("bucket"), F.lit(int(rows) // (4 * block) + 1))  # small blocks share groups
+    task = F.when(F.col("n1") + F.col("n2") < block / 4, -1 - pool).otherwise(F.col("pair"))
+    pairs = pairs.withColumn("task", task)
+    member = placed.join(tiles.select("bucket", "tile", "parts"), ["bucket", "tile"]).withColumn("k", F.pmod(F.xxhash64("doc"), "parts")).select("bucket", "tile", "k", "doc", "far", "label")
+    at = ["bucket", "tile", "k"]
+    sides = [
+        member.join(p.select("bucket", F.col(f"tile{i + 1}").alias("tile"), F.col(f"k{i + 1}").alias("k"), "task", "pair"), at).select("task", "pair", F.lit(i).alias("side"), "bucket", "doc", "far", "label")
+        for i, p in enumerate((pairs, pairs.where("not twin")))
+    ]
+    rows = sides[0].unionByName(sides[1]).join(texts.select(F.col("doc_id").alias("doc"), "bands", "text"), "doc")
+    return rows.groupBy("task").applyInPandas(lambda group: group_links(group, idf.value, least), "a bigint, b bigint")
+
+
 def components(links: DataFrame, name: str) -> DataFrame:
     """(node, label): the smallest node of each node's component. Labels jump to their label's label each round."""
     both = written(links.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(links.select(F.col("b").alias("u"), F.col("a").alias("v"))), f"{name}-graph")
@@ -216,7 +298,7 @@ def components(links: DataFrame, name: str) -> DataFrame:
             return label
 
 
-def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 18, rows: int = 5, idf_slope: float = 0.25, pivots: int = 64) -> DataFrame:
+def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 18, rows: int = 5, idf_slope: float = 0.25, block: int = 256) -> DataFrame:
     """(doc_id, class_id, class_size, copies): the classes of all documents, one row per row of ``docs``."""
     spark = docs.sparkSession
     named = docs.where("doc_id is not null").select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
@@ -228,46 +310,23 @@ def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 18, rows:
     places = members.join(sizes, "bucket")
     central = places.groupBy("doc").agg(F.sum("n").alias("central"))
     members = written(places.drop("n").join(central, "doc"), "near-members")
-    texts = written(named.join(members.select(F.col("doc").alias("doc_id")).distinct(), "doc_id").dropDuplicates(["doc_id"]), "near-texts")
-    # the member that leads: the most central one in half of the buckets, any one in the others, so that a
-    # document meets several members of a large class
-    drawn = F.when(F.col("bucket") % 2 == 0, F.col("central")).otherwise(F.xxhash64("bucket", "doc"))
-    first = F.max_by("doc", F.struct("central", -F.col("doc")))
-    lead = F.max_by("doc", F.struct(drawn, -F.col("doc")))
-    label = written(members.select(F.col("doc").alias("node"), F.col("doc").alias("label")).distinct(), "near-class")
-    first_round = True
-    done = None  # (bucket, pivot) that has been compared with all others of its bucket
-    while True:
-        if done is None:
-            chosen = members.groupBy("bucket").agg(first.alias("pivot"))
-        else:
-            classed = members.join(label.withColumnRenamed("node", "doc"), "doc")
-            open_ = classed.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("bucket")
-            every = classed.groupBy("bucket", "label").agg(lead.alias("pivot"), F.max("central").alias("central"))
-            every = written(written(every, "near-leads").join(written(open_, "near-open"), "bucket", "left_semi"), "near-open-leads")
-            leads = every.join(done, ["bucket", "pivot"], "left_anti")
-            rank = F.row_number().over(Window.partitionBy("bucket").orderBy(F.desc("central"), "pivot"))
-            chosen = leads.withColumn("k", rank).where(F.col("k") <= pivots).select("bucket", "pivot")
-        chosen = written(chosen, "near-pivots")
-        pairs = (members if done is None else every.select("bucket", F.col("pivot").alias("doc"))).join(chosen, "bucket").where("doc <> pivot")
-        if done is not None:
-            if not chosen.limit(1).count():
-                break
-            of = label.select(F.col("node").alias("doc"), F.col("label").alias("l1"))
-            pairs = pairs.join(of, "doc").join(of.select(F.col("doc").alias("pivot"), F.col("l1").alias("l2")), "pivot").where("l1 <> l2")
-        pairs = written(pairs.select(F.least("doc", "pivot").alias("a"), F.greatest("doc", "pivot").alias("b")).distinct(), "near-pairs")
-        done = chosen if done is None else done.unionByName(chosen)
-        new = written(verified(pairs, texts, idf, least), "near-links")
-        if first_round:
-            joined = new
-        else:  # links between classes make a smaller graph
-            of = label.withColumnRenamed("label", "l")
-            joined = new.join(of.withColumnRenamed("node", "a").withColumnRenamed("l", "la"), "a").join(of.withColumnRenamed("node", "b").withColumnRenamed("l", "lb"), "b").where("la <> lb")
-            joined = written(joined.select(F.least("la", "lb").alias("a"), F.greatest("la", "lb").alias("b")).distinct(), "near-merged")
-        first_round = False
-        if joined.limit(1).count():
-            merged = components(joined, "near").select(F.col("node").alias("label"), F.col("label").alias("new"))
-            label = written(label.join(merged, "label", "left").select("node", F.coalesce("new", "label").alias("label")), "near-class")
+    used = copies.select(F.col("rep").alias("doc_id"), "bands").join(members.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    texts = written(named.join(used, "doc_id").dropDuplicates(["doc_id"]).withColumn("chars", F.length("text")), "near-texts")
+    chosen = members.groupBy("bucket").agg(F.max_by("doc", F.struct("central", -F.col("doc"))).alias("pivot"))
+    met = members.join(chosen, "bucket").where("doc <> pivot").select("bucket", "doc", F.least("doc", "pivot").alias("a"), F.greatest("doc", "pivot").alias("b"))
+    met = written(met, "near-met")
+    known = written(compared(met.select("a", "b").distinct(), texts, idf), "near-compared")
+    label = texts.select(F.col("doc_id").alias("node"), F.col("doc_id").alias("label"), "chars")
+
+    def joined(links: DataFrame) -> DataFrame:
+        merged = components(links, "near").select(F.col("node").alias("label"), F.col("label").alias("new"))
+        return written(label.join(merged, "label", "left").select("node", F.coalesce("new", "label").alias("label"), "chars"), "near-class")
+
+    label = joined(known.where(F.col("similarity") >= least).select("a", "b"))
+    met = met.join(known, ["a", "b"]).select("bucket", "doc", (1 - F.col("similarity")).alias("far")).join(label.withColumnRenamed("node", "doc"), "doc")
+    found = written(block_links(met, texts, idf, least, block), "near-links")
+    if found.limit(1).count():
+        label = joined(found.distinct())
     of_rep = copies.join(label.withColumnRenamed("node", "rep"), "rep", "left").select("d1", "d2", "copies", F.coalesce("label", "rep").alias("class_id"))
     of_rep = written(of_rep, "near-reps")
     size = written(of_rep.groupBy("class_id").agg(F.sum("copies").alias("class_size")), "near-class-sizes")
