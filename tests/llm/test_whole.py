@@ -4,7 +4,7 @@ import random
 
 import numpy as np
 
-from topictree.llm import near_dup
+from topictree.llm import near_dup, suffix_dedup
 
 rng = random.Random(11)
 LEX = [a + b + c for a in "bdfgklmnprst" for b in "aeiou" for c in ("n", "r", "st", "l", "sh", "m")]
@@ -35,3 +35,16 @@ def test_links_that_no_lead_has_are_found(spark):
     for how in ({}, {"block": 4}):  # 4: every large bucket in several blocks
         got = near_dup.near_classes(docs, **how).collect()
         assert {r.class_id for r in got if r.doc_id < 100} == {0} and len({r.class_id for r in got if r.doc_id >= 100}) == 20, how
+
+
+def test_periodic_passages_are_one_span(spark):
+    rows, want = [], {}
+    for period in range(1, 32):
+        passage = prose(period) * (1200 // period if period == 12 else 240 // period)
+        for side in (0, 1):
+            ahead = [f"a{period}-{side}-{k}" for k in range(10 + 7 * side)]
+            doc = 2 * period + side
+            rows.append((doc, " ".join([*ahead, *passage, *(f"z{period}-{side}-{k}" for k in range(12))])))
+            want[doc] = (len(ahead), len(passage))
+    got = suffix_dedup.repeats(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert sorted((r.doc_id, (r.start_word, r.n_words)) for r in got) == sorted(want.items())

@@ -12,7 +12,8 @@ documents, and overlapping spans are joined.
 Copies are folded first: of equal word sequences one takes part, and each copy of at least
 ``min_words`` words is a repeat as a whole.
 
-Scale: one pass emits about one small row for 16 words; counts per key are folded in each task.
+Scale: one pass emits about one small row for 16 words (periodic text of period p one for p words:
+a thinned run could miss the place where another document's run begins or ends); counts per key are folded in each task.
 Only documents that hold a repeated key are read again. The sorts are range-partitioned, so a
 passage that a third of all documents share is spread over tasks; the two rows at each border
 between tasks are compared in a further step, two rows a task. No group is gathered anywhere.
@@ -72,10 +73,6 @@ def retained(w: kernel.Words) -> tuple[np.ndarray, np.ndarray]:
     np.add.at(inside, full + WINDOW, -1)
     keep &= np.cumsum(inside)[:-1] > 0
     pick = np.flatnonzero(keep)
-    same = np.concatenate(([False], (h[pick][1:] == h[pick][:-1]) & (row[pick][1:] == row[pick][:-1])))
-    run = np.arange(len(pick)) - np.maximum.accumulate(np.where(same, 0, np.arange(len(pick))))
-    last = np.concatenate((~same[1:], [True])) if len(pick) else same
-    pick = pick[(run % WINDOW == 0) | last]  # in a run of one key, as periodic text has, every WINDOW-th
     return h[pick], at[pick]
 
 
