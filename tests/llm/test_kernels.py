@@ -90,32 +90,82 @@ def best_cost(positions, penalty, length, open_cost):
     return cost[-1]
 
 
-def test_cuts_are_optimal():
+def windows_cost(ends, extra, length, open_cost):
+    got, at = 0.0, 0
+    for e in ends:
+        n = e - at
+        assert 0 < n <= length
+        got += (0 if n & (n - 1) == 0 else length - n) + open_cost + extra[e]
+        at = e
+    return got
+
+
+def test_cuts_are_optimal_over_the_whole_stream():
     for _ in range(60):
-        positions = np.cumsum([rng.randint(1, 20) for _ in range(rng.randint(1, 30))])
+        positions = np.cumsum([rng.randint(1, 20) for _ in range(rng.randint(1, 120))])
         penalty = np.array([rng.choice([0.0, 1.0, 5.0]) for _ in positions])
-        ends = packing.cuts(positions, penalty, 64, 3.0)
+        cutter, ends, at = packing.Cutter(64, 3.0), [], 0
+        while at < len(positions):  # boundaries arrive in batches; settled windows are given at once
+            n = rng.randint(1, 15)
+            cutter.push(positions[at : at + n], penalty[at : at + n])
+            at += n
+            if at < len(positions):
+                ends += cutter.settled(False)
+        ends += cutter.settled(True)
         extra = dict(zip(positions.tolist(), penalty.tolist(), strict=True))
-        got, at = 0.0, 0
-        for e in ends:
-            n = e - at
-            assert 0 < n <= 64
-            got += (0 if n & (n - 1) == 0 else 64 - n) + 3.0 + extra[e]
-            at = e
-        assert at == positions[-1] and got == pytest.approx(best_cost(positions.tolist(), penalty.tolist(), 64, 3.0))
+        assert ends[-1] == positions[-1]
+        assert windows_cost(ends, extra, 64, 3.0) == pytest.approx(best_cost(positions.tolist(), penalty.tolist(), 64, 3.0))
+
+
+def test_packing_does_not_depend_on_batches():
+    g = np.random.default_rng(4)
+    sizes = [1, 1, 700, 3, 40, 900, 2, 1] + g.integers(1, 60, 60).tolist()
+    ids = g.integers(0, 50, sum(sizes)).astype("<u4")
+    ends = np.cumsum(sizes)
+    sentence = np.arange(50) % 17 == 0
+    ids[: 700] = 1  # no sentence ends for a long time
+    seen = []
+    for step in (1, 7, 1000):
+        packer, out = packing.Packer(sentence, 64, 16, 3.0, 5), []
+        for k in range(0, len(sizes), step):
+            part = ends[k : k + step]
+            base = part[0] - sizes[k]
+            out.append(packer.add(ids[base : part[-1]], part - base, np.arange(k, k + len(part)), np.zeros(len(part), dtype=bool)))
+        out.append(packer.place(True))
+        seen.append([np.concatenate(c).tolist() for c in zip(*[o for o in out if o], strict=True)])
+    assert seen[0] == seen[1] == seen[2]
+    doc, _, start, length, crc, total, sequence, offset = seen[0]
+    assert sum(length) == len(ids) and max(o + n for o, n in zip(offset, length, strict=True)) <= 64
+    import zlib
+
+    for k, a, n, c, t in zip(doc, start, length, crc, total, strict=True):
+        base = ends[k] - sizes[k]
+        assert t == sizes[k] and c == zlib.crc32(ids[base + a : base + a + n].tobytes())
+    filled = {}
+    for q, o, n in zip(sequence, offset, length, strict=True):
+        assert filled.get(q, 0) == o
+        filled[q] = o + n
 
 
 def test_word_cache_gives_the_library_s_ids():
+    import pyarrow as pa
+
     how = packing.public_tokenizer()
-    tok = packing.WordCacheTokenizer(how["tokenizer"])
-    odd = ["", "It's THE 42.1 ééè $$$\n!!", "a<|endoftext|>b", "ΑΣ Σας", "naïve café", "don't they'll", "\x1c\x1d x", " nb​sp", "ﬁ ½ ² ß İ", "日本語 テスト", "''s ''ll 's'"]
+    tok = packing.WordIds(**how)
+    odd = ["", "It's THE 42.1 ééè $$$\n!!", "a<|endoftext|>b", "ΑΣ Σας", "naïve café", "don't they'll", "\x1c\x1d x", " nb\u200bsp\u00a0y", "ﬁ ½ ² ß İ", "日本語 テスト", "''s ''ll 's'", "ǅ ȺȾ", "e\u0301"]
     texts = odd + [text(50) for _ in range(20)]
+
+    def check(some):
+        ids, ends = tok.encode(pa.array(some, pa.string()))
+        for t, a, b in zip(some, np.append(0, ends), ends, strict=False):
+            assert ids[a:b].tolist() == [*tok.tok.encode(t, add_special_tokens=False).ids, 2], t
+
     for _ in range(2):
-        for t, ids in zip(texts, tok.encode(texts), strict=True):
-            assert ids.tolist() == tok.tok.encode(t, add_special_tokens=False).ids, t
-    tok.words.size = tok.chunks.size = 5  # generations turn over
+        check(texts)
+    packing.CACHE, old = 5, packing.CACHE  # the cache turns over
     for t in texts:
-        assert tok.encode([t])[0].tolist() == tok.tok.encode(t, add_special_tokens=False).ids
+        check([t])
+    packing.CACHE = old
 
 
 def test_window_minima():
@@ -241,3 +291,32 @@ def test_predictive_probabilities_sum_to_one():
 )
 def test_main_text(source, want):
     assert html_extraction.main_text(source) == want
+
+
+PAGE = """<html lang="en"><body><div><ul><li><a href="/a">Home page</a></li><li><a href="/b">About us</a></li></ul></div><div>A short word beside it.</div>
+<div><h1>The title</h1>{body}</div><div>&copy; somebody, all of it.</div></body></html>"""
+BODY = "".join(f"<p>{'Some words of prose, and more of them, stand here. ' * n}</p>" for n in (3, 1, 5, 2, 4))
+
+
+def test_path_ratios_agree_with_counting():
+    page = html_extraction.read_page(PAGE.format(body=BODY))
+    chars, marks = html_extraction.path_ratios(page.blocks)
+    for path in {b.owner.path for b in page.blocks}:
+        own = [b for b in page.blocks if b.owner.path == path]
+        links = path.endswith("li")
+        assert chars[path] == pytest.approx(0 if links else sum(len(b.text) for b in own) / len(own))
+        assert marks[path] == pytest.approx(0 if links else sum(b.text.count(c) for b in own for c in ".,;:!?") / len(own))
+
+
+def test_path_scores_decide_without_names(monkeypatch):
+    """No class, role or sectioning element on the page: only the ratios tell article and surroundings apart."""
+    want = "The title " + " ".join(("Some words of prose, and more of them, stand here. " * n).strip() for n in (3, 1, 5, 2, 4))
+    assert html_extraction.main_text(PAGE.format(body=BODY)) == want
+    monkeypatch.setattr(html_extraction, "path_scores", lambda blocks: {b.owner.path: 1.0 for b in blocks})
+    assert html_extraction.main_text(PAGE.format(body=BODY)) != want  # without scores the surroundings stay
+
+
+def test_names_are_priors_only():
+    aside = "<aside><p>One, two.</p></aside>"
+    assert html_extraction.main_text(f"<body>{aside}<div>{BODY}</div></body>").startswith("Some words")
+    assert html_extraction.main_text(aside) == "One, two."  # nothing else to prefer

@@ -68,8 +68,8 @@ def test_exact_groups(spark, docs, none, tmp_path):
 
 def test_packing_round_trip(docs, none):
     how = packing.public_tokenizer()
-    tok = packing.WordCacheTokenizer(how["tokenizer"]).tok
-    rows = packing.packed(docs, length=64, gap=16, block_windows=4, **how).collect()
+    tok = packing.WordIds(**how).tok
+    rows = packing.packed(docs, length=64, gap=16, chars=500, **how).collect()
     ids = collections.Counter()
     for i, t in ROWS:
         ids[(i, tuple(tok.encode(t or "", add_special_tokens=False).ids + [2]))] += 1

@@ -1,25 +1,28 @@
 """Main text of web pages by tag-path ratios.
 
 A page becomes a sequence of text blocks (text between block-level tags), each with its
-root-to-leaf path of tags and their class or id words. Per path the text length and the
-punctuation marks are summed and divided by the number of its blocks; both series are smoothed
-over the page's blocks, fused by their product, and paths that reach a share of the page's spread
-are content. Paths that go through menus, headers, footers, sidebars, adverts, notices, forms or
-comments (by tag, role or class word) have no weight; link text counts against its path.
-
-The smallest element that holds nearly all of the fused weight is the article. What its
-paragraphs, headings, list items, cells and the like say is kept whole, so short paragraphs
-between long ones aren't lost; other blocks in it have to reach the threshold.
-
-Defined results: null or empty html and pages without content give an empty text. Broken markup
-(open tags, stray ``<``, an end inside a tag) is read as far as it goes. Extra columns are
-ignored; rows that repeat give repeated rows; null ids stay. Texts are never shortened.
+root-to-leaf path of tags and their class or id words. Per path the text length (links count
+against it) and the punctuation marks are summed and divided by the number of the path's blocks.
+Both series are smoothed over the page's blocks, fused by their product and averaged for each path; a
+heading takes the score of what it stands above. Tags, roles and class words that name a menu, header,
+footer, sidebar, advert, notice, form or comments are a prior: they scale a path's score by
+``OUTSIDE_PRIOR``; so does, less, standing beside a page's article or main elements. Paths whose score reaches ``share`` of the page's mean (weighted by text) are
+content; nothing is kept for its tag's sake alone.
+
+The smallest element that holds nearly all of the content's weight is the article: what stands in it
+between the content's blocks (short list items, captions, cells) is kept too, unless it is
+mostly links or has a prior; content outside it stays as well.
+
+Defined results: null or empty html and pages without content give an empty text; so does an
+empty table an empty result. Broken markup (open tags, stray ``<``, an end inside a tag) is read as
+far as it goes. Of equal scores none is preferred: all paths that reach the threshold are content. Extra
+columns are ignored; rows that repeat give repeated rows; null ids and urls stay. Texts are never
+shortened, however long.
 """
 
 from __future__ import annotations
 
 import html
-import math
 import re
 from dataclasses import dataclass, field
 
@@ -27,6 +30,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from topictree.llm import kernel
+
 # Element names of HTML by how their text flows.
 RAW = "script style noscript template svg iframe select textarea button object canvas audio video math head"
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -40,6 +45,10 @@ OUTSIDE_WORDS = re.compile(
     r"(?:^|[^a-z])(?:nav(?:bar|igation)?|menu|breadcrumbs?|header|masthead|topbar|footer|foot|side-?bar|aside|widget|ads?|advert\w*|adsense|banner|sponsor\w*|promo\w*|cookies?|consent|notices?|gdpr|popup|modal|overlay|newsletter|"
     r"subscribe|subscription|signup|login|search|share|sharing|social|related|recommend\w*|comments?|comment-?list|replies|reply|respond|discussion|disqus|pagination|pager|copyright|legal|disclaimer|toolbar|skip|hidden)(?:$|[^a-z])"
 )
+#: What a path's score is worth when its tags or class words name something around an article.
+OUTSIDE_PRIOR = 0.02
+#: The same beside the article or main elements of a page that has them.
+UNFRAMED_PRIOR = 0.2
 #: End tags that another tag's start implies.
 CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 
@@ -64,6 +73,9 @@ class Element:
     order: int = 0
     depth: int = 0
 
+    framed: bool = False  # in an article or main element
+    prior: float = 1.0
+
 
 @dataclass(slots=True)
 class Block:
@@ -171,10 +183,14 @@ def read_page(source: str) -> Page:
         e = Element(tag, x, f"{x.path}/{tag}" + (f".{words}" if words else ""), x.outside or out or tag in OUTSIDE, order=len(page.elements), depth=x.depth + 1)
         if not inner and x.tag == "header" and not x.outside:
             e.outside = e.outside or tag not in HEADINGS
+        e.framed = x.framed or tag in ("article", "main") and not e.outside
         page.elements.append(e)
         at = e
     say(source[last:])
     flush()
+    frames = any(b.owner.framed and not b.owner.outside for b in page.blocks)
+    for e in page.elements:
+        e.prior = OUTSIDE_PRIOR if e.outside else UNFRAMED_PRIOR if frames and not e.framed else 1.0
     return page
 
 
@@ -184,20 +200,40 @@ def smooth(series: list[float]) -> list[float]:
     return [(series[k] + 0.5 * (series[k - 1] if k else series[k]) + 0.5 * (series[k + 1] if k + 1 < n else series[k])) / 2 for k in range(n)]
 
 
-def path_scores(blocks: list[Block]) -> list[float]:
-    """The fused, smoothed ratio of each block's path."""
+def path_ratios(blocks: list[Block]) -> tuple[dict[str, float], dict[str, float]]:
+    """For each path the characters outside links and the punctuation marks, by the number of its blocks."""
     chars: dict[str, float] = {}
     marks: dict[str, float] = {}
     count: dict[str, int] = {}
     for b in blocks:
         p = b.owner.path
-        own = 0 if b.owner.outside else max(0, len(b.text) - 2 * b.link)
+        own = max(0, len(b.text) - 2 * b.link)
         chars[p] = chars.get(p, 0) + own
         marks[p] = marks.get(p, 0) + (len(PUNCTUATION.findall(b.text)) if own else 0)
         count[p] = count.get(p, 0) + 1
-    text = smooth([chars[b.owner.path] / count[b.owner.path] for b in blocks])
-    mark = smooth([marks[b.owner.path] / count[b.owner.path] for b in blocks])
-    return [0.0 if b.owner.outside else t * (1 + m) for b, t, m in zip(blocks, text, mark, strict=True)]
+    return {p: v / count[p] for p, v in chars.items()}, {p: v / count[p] for p, v in marks.items()}
+
+
+def path_scores(blocks: list[Block]) -> dict[str, float]:
+    """Each path's score: the mean of the smoothed, fused ratios of its blocks, times its prior."""
+    chars, marks = path_ratios(blocks)
+    text, mark = smooth([chars[b.owner.path] for b in blocks]), smooth([marks[b.owner.path] for b in blocks])
+    total: dict[str, float] = {}
+    count: dict[str, int] = {}
+    for b, t, m in zip(blocks, text, mark, strict=True):
+        p = b.owner.path
+        total[p] = total.get(p, 0) + t * (1 + m)
+        count[p] = count.get(p, 0) + 1
+    score = {p: v / count[p] for p, v in total.items()}
+    after = None
+    lead: dict[str, float] = {}
+    for b in reversed(blocks):  # a heading goes with what it stands above
+        if b.owner.tag not in HEADINGS:
+            after = score[b.owner.path]
+        elif after is not None:
+            lead[b.owner.path] = max(lead.get(b.owner.path, 0), after)
+    prior = {b.owner.path: b.owner.prior for b in blocks}
+    return {p: max(v, lead.get(p, 0)) * prior[p] for p, v in score.items()}
 
 
 def main_text(source: str | None, *, share: float = 0.5, held: float = 0.9) -> str:
@@ -209,32 +245,30 @@ def main_text(source: str | None, *, share: float = 0.5, held: float = 0.9) -> s
     if not blocks:
         return ""
     score = path_scores(blocks)
-    mean = sum(score) / len(score)
-    threshold = share * math.sqrt(sum((s - mean) ** 2 for s in score) / len(score)) if len(score) > 2 else 0.0
-    for b, s in zip(blocks, score, strict=True):
-        e, w = b.owner, (s if s > threshold or s and b.owner.tag in PROSE else 0.0) * len(b.text)
-        while w and e is not None:
-            e.weight += w
-            e = e.up
+    chars = sum(len(b.text) * b.owner.prior for b in blocks)
+    threshold = share * sum(score[b.owner.path] * len(b.text) * b.owner.prior for b in blocks) / chars
+    content = {p for p, s in score.items() if s >= threshold and s > 0}
+    for b in blocks:
+        if b.owner.path in content:
+            e, w = b.owner, score[b.owner.path] * len(b.text)
+            while e is not None:
+                e.weight += w
+                e = e.up
     root = page.elements[0]
     if not root.weight:
         return ""
-    named = [e for e in page.elements if e.tag in ("article", "main") and not e.outside and e.weight]
-    if named:
-        article = max(named, key=lambda e: (e.weight, e.depth))
-    else:
-        article = max((e for e in page.elements if e.weight >= held * root.weight and e.tag not in PROSE), key=lambda e: (e.depth, -e.order), default=root)
+    article = max((e for e in page.elements if e.weight >= held * root.weight and e.tag not in PROSE), key=lambda e: (e.depth, -e.order), default=root)
     kept = []
-    for b, s in zip(blocks, score, strict=True):
+    for b in blocks:
         e = b.owner
-        if e.outside or b.link > 0.6 * len(b.text) and e.tag not in HEADINGS and not named:
-            continue
-        if not (e.tag in PROSE or s > threshold or named):
-            continue
-        while e is not None and e is not article:
-            e = e.up
-        if e is article:
-            kept.append(b.text)
+        if b.owner.path not in content:  # what stands between the content's blocks belongs to it, menus don't
+            if e.prior < 1 or b.link > 0.6 * len(b.text) and e.tag not in HEADINGS or article is root:
+                continue
+            while e is not None and e is not article:
+                e = e.up
+            if e is not article:
+                continue
+        kept.append(b.text)
     return " ".join(kept)
 
 
@@ -244,9 +278,10 @@ def extracted(pages: DataFrame, **how) -> DataFrame:
     def run(batches):
         for batch in batches:
             texts = [main_text(h, **how) for h in batch["html"].tolist()]
-            yield pd.DataFrame({"page_id": batch["page_id"], "url": batch["url"], "text": texts, "n_chars": [len(t) for t in texts]})
+            yield pd.DataFrame({"page_id": batch["page_id"], "void": batch["void"], "url": batch["url"], "text": texts, "n_chars": [len(t) for t in texts]})
 
-    return pages.select("page_id", "url", F.coalesce("html", F.lit("")).alias("html")).mapInPandas(run, "page_id bigint, url string, text string, n_chars bigint")
+    rows = kernel.plain_rows(pages, "page_id", "html", F.col("url").cast("string").alias("url"))
+    return kernel.with_nulls(rows.mapInPandas(run, "page_id bigint, void boolean, url string, text string, n_chars bigint"), "page_id")
 
 
 def op3_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,11 +7,12 @@ batch and brought to its own origin by a power of the inverse multiplier.
 
 from __future__ import annotations
 
-import zlib
 from collections.abc import Iterator, Sequence
 from dataclasses import dataclass
 
 import numpy as np
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
 U64 = np.uint64
 _P = 0x9E3779B97F4A7C17
@@ -119,6 +120,19 @@ def slices(texts: Sequence[str], budget: int = 2_000_000) -> Iterator[tuple[int,
         yield lo, len(texts)
 
 
-def crc32_of(ids: Sequence) -> np.ndarray:
-    """crc32 of each identifier's decimal text."""
-    return np.array([zlib.crc32(str(int(i)).encode()) for i in ids], dtype=np.int64)
+def in_fold(folds: int, held: int, key: str = "doc_id") -> Column:
+    """Whether crc32 of the decimal identifier leaves ``held``; null without identifier."""
+    return F.crc32(F.col(key).cast("bigint").cast("string")) % folds == held
+
+
+def plain_rows(rows: DataFrame, key: str, text: str, *more: Column | str) -> DataFrame:
+    """``key`` (0 where it is null, which ``void`` tells), ``text`` (null as empty) and ``more``.
+
+    A null among 64-bit integers would turn a pandas column into floats, which don't hold them all.
+    """
+    return rows.select(F.coalesce(F.col(key).cast("bigint"), F.lit(0).cast("bigint")).alias(key), F.isnull(F.col(key)).alias("void"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias(text), *more)
+
+
+def with_nulls(rows: DataFrame, key: str) -> DataFrame:
+    """Puts back the null identifiers that ``plain_rows`` marked."""
+    return rows.select(*[F.when(~F.col("void"), F.col(key)).alias(key) if c == key else F.col(c) for c in rows.columns if c != "void"])

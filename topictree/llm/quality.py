@@ -16,8 +16,6 @@ mean. Without any labels all scores are 0.5. Extra columns are ignored.
 
 from __future__ import annotations
 
-import zlib
-
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -183,11 +181,6 @@ def fitted(docs: DataFrame, labels: DataFrame, *, column: str = "quality", sampl
     return AttentionBags().fit(np.concatenate(bags).astype(np.float64), row, got["y"].to_numpy())
 
 
-def fold(ids, n: int) -> np.ndarray:
-    """crc32 of the decimal doc_id modulo n; -1 without id."""
-    return np.array([-1 if pd.isna(i) else zlib.crc32(str(int(i)).encode()) % n for i in ids], dtype=np.int64)
-
-
 def scored(docs: DataFrame, model: AttentionBags | None, *, folds: int = 5, held: int = 0, cut: float = 0.3) -> DataFrame:
     """doc_id, held_out, score and predicted of every document."""
 
@@ -195,17 +188,14 @@ def scored(docs: DataFrame, model: AttentionBags | None, *, folds: int = 5, held
         for batch in batches:
             texts = batch["text"].tolist()
             s = np.concatenate([model.score(texts[lo:hi]) if model else np.full(hi - lo, 0.5) for lo, hi in kernel.slices(texts)] or [np.zeros(0)])
-            yield pd.DataFrame({"doc_id": batch["doc_id"], "held_out": fold(batch["doc_id"], folds) == held, "score": s, "predicted": (s >= cut).astype(np.int32)})
-
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).mapInPandas(run, "doc_id bigint, held_out boolean, score double, predicted int")
-
+            yield pd.DataFrame({"doc_id": batch["doc_id"], "void": batch["void"], "held_out": batch["held_out"], "score": s, "predicted": (s >= cut).astype(np.int32)})
 
-def in_fold(folds: int, held: int):
-    return F.crc32(F.col("doc_id").cast("string")) % folds == held
+    rows = kernel.plain_rows(docs, "doc_id", "text", F.coalesce(kernel.in_fold(folds, held), F.lit(False)).alias("held_out"))
+    return kernel.with_nulls(rows.mapInPandas(run, "doc_id bigint, void boolean, held_out boolean, score double, predicted int"), "doc_id")
 
 
 def quality_model(spark: SparkSession, docs: DataFrame, sf_dir: str) -> AttentionBags | None:
-    return fitted(docs, spark.read.parquet(f"{sf_dir}/labels.parquet").where(~in_fold(5, 0)))
+    return fitted(docs, spark.read.parquet(f"{sf_dir}/labels.parquet").where(~kernel.in_fold(5, 0)))
 
 
 def accepted(docs: DataFrame, model: AttentionBags | None, *, cut: float = 0.3) -> DataFrame:

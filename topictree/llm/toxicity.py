@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 
 from topictree.llm import kernel
 from topictree.llm.kernel import U64
-from topictree.llm.quality import fold, in_fold, labelled_sample
+from topictree.llm.quality import labelled_sample
 
 SEGMENT, BITS = 64, 18
 AFFIXES = ((0, 3), (0, 4), (0, 5), (1, 3), (1, 4), (1, 5))  # side, bytes
@@ -211,20 +211,21 @@ def fitted(docs: DataFrame, labels: DataFrame, *, column: str = "toxic", sample:
 
 def scored(docs: DataFrame, field: ChainField, *, folds: int = 4, held: int = 2, cut: float = 0.3) -> DataFrame:
     """doc_id, held_out, score, predicted and toxic spans of every document."""
-    schema = "doc_id bigint, held_out boolean, score double, predicted int, spans array<struct<start:bigint,end:bigint,marginal:double>>"
+    schema = "doc_id bigint, void boolean, held_out boolean, score double, predicted int, spans array<struct<start:bigint,end:bigint,marginal:double>>"
     small = docs.sparkSession.sparkContext.broadcast(field)  # 2**18 weights
 
     def run(batches):
         for batch in batches:
-            ids, texts = batch["doc_id"], batch["text"].tolist()
+            texts = batch["text"].tolist()
             for lo, hi in kernel.slices(texts, 1_000_000):
                 s, spans = small.value.score(texts[lo:hi])
-                yield pd.DataFrame({"doc_id": ids.iloc[lo:hi].to_numpy(), "held_out": fold(ids.iloc[lo:hi], folds) == held, "score": s, "predicted": (s >= cut).astype(np.int32), "spans": spans})
+                yield batch.iloc[lo:hi][["doc_id", "void", "held_out"]].assign(score=s, predicted=(s >= cut).astype(np.int32), spans=spans)
 
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).mapInPandas(run, schema)
+    rows = kernel.plain_rows(docs, "doc_id", "text", F.coalesce(kernel.in_fold(folds, held), F.lit(False)).alias("held_out"))
+    return kernel.with_nulls(rows.mapInPandas(run, schema), "doc_id")
 
 
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Toxicity of all documents, learned from three quarters of the labels."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    return scored(docs, fitted(docs, spark.read.parquet(f"{sf_dir}/labels.parquet").where(~in_fold(4, 2))))
+    return scored(docs, fitted(docs, spark.read.parquet(f"{sf_dir}/labels.parquet").where(~kernel.in_fold(4, 2))))
