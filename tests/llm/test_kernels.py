@@ -222,6 +222,21 @@ def test_chain_marginals_agree_with_enumeration():
     assert np.allclose(counts, want_counts, atol=1e-4)
 
 
+def test_marginals_cross_segments(monkeypatch):
+    g = np.random.default_rng(2)
+    f = toxicity.ChainField()
+    f.e, f.trans, f.bias = g.normal(size=1 << toxicity.BITS), 2 * g.normal(size=(2, 2)), 0.1
+    texts = [" ".join(f"w{g.integers(900)}" for _ in range(n)) for n in (1, 2, 3, 7, 300, 64, 65, 128, 129)] + ["a b\nc d e f g h\ni", ""]
+    monkeypatch.setattr(toxicity, "SEGMENT", 1000)
+    t = toxicity.Tokens(texts)
+    want = f.marginals(t, True)
+    for size in (1, 2, 3, 5, 64):
+        monkeypatch.setattr(toxicity, "SEGMENT", size)
+        p, counts = f.marginals(toxicity.Tokens(texts), True)
+        assert np.allclose(p, want[0], atol=1e-4), size
+        assert np.allclose(counts, want[1], atol=1e-2), size
+
+
 def test_toxic_words_are_learned_with_offsets():
     texts = [text(20) + (" you scumbag été " if k % 3 == 0 else " you friend été ") + text(10) for k in range(90)]
     y = np.array([k % 3 == 0 for k in range(90)], dtype=float)

@@ -2,9 +2,9 @@
 
 States are clean and toxic. A token's potential is the sum of hashed weights of its word (ASCII
 case folded, outer signs trimmed) and its beginnings and endings, so inflected or disguised forms
-of known words are recognised; transitions tie neighbours together. Sequences are lines, cut
-every ``SEGMENT`` words. Forward-backward runs over all sequences of a batch at once, one array
-step per position.
+of known words are recognised; transitions tie neighbours together. A line of any length is one
+chain. Forward-backward runs over all lines of a batch at once, one array step per position; long
+lines are worked on in segments of ``SEGMENT`` words, past which messages are carried exactly.
 
 Labelled tokens come from labelled documents: in a clean document every token is clean; in a
 toxic one those tokens are toxic whose word or affix is significantly tied to toxic documents
@@ -17,8 +17,10 @@ doc_id. Scoring covers whole texts where they are scanned: no shuffle.
 
 Defined results: null or empty texts have no tokens and get the score of a text without toxic
 tokens. Rows without label or doc_id take no part in fitting but are scored; several labels of
-one document count as their mean, a half as toxic. Without any label all scores are 0. Extra
-columns are ignored; rows that repeat give repeated rows.
+one document count as their mean, a half as toxic. Without any label (or with none of one kind) all
+scores are next to 0 (or 1). Ties: a score of exactly ``cut`` is predicted 1; labelled documents with
+one hash are taken in the order of doc_id. Extra columns are ignored, whatever their names; null
+doc_ids stay null; rows that repeat give repeated rows; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -61,8 +63,10 @@ class Tokens:
         line = np.concatenate(([True], (breaks[1:] != breaks[:-1]) | (w.row[1:] != w.row[:-1]))) if n else np.zeros(0, dtype=bool)
         at = np.flatnonzero(line)
         place = np.arange(n) - np.repeat(at, np.diff(np.append(at, n)))
-        self.place = place % SEGMENT
-        self.sequence = np.cumsum(self.place == 0) - 1
+        self.line = np.cumsum(line) - 1
+        self.place = place % SEGMENT  # within a segment of the line; segments only share the work out
+        self.segment = np.cumsum(self.place == 0) - 1
+        self.head = place[self.place == 0] == 0  # of each segment: whether its line begins there
 
 
 class ChainField:
@@ -74,44 +78,104 @@ class ChainField:
         self.trans = np.array([[0.0, 0.0], [0.0, 0.0]])
         self.agg = np.array([-4.0, 0.0, 0.0, 0.0])
 
-    def marginals(self, t: Tokens, pairs: bool = False):
-        """Probability of toxic for each token; with ``pairs`` the expected transitions too."""
+    def odds(self, t: Tokens) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Of each token the emission weight and the log odds of toxic by what stands before (and it) and by what follows.
+
+        With two states a message is one number, and a token maps the odds before it to those after it as
+        a matrix of 2 x 2 does a ratio. The product over a segment carries messages past it, so all
+        segments go at once and a line of any length is one chain.
+        """
         n = len(t.f)
-        if not n:
-            return (np.zeros(0), np.zeros((2, 2))) if pairs else np.zeros(0)
-        score = sum(self.e[t.f[:, c]] for c in range(t.f.shape[1])) + self.bias
-        s, longest = t.sequence[-1] + 1, t.place.max() + 1
-        x = np.zeros((longest, s), dtype=np.float32)
-        x[t.place, t.sequence] = score
-        size = np.bincount(t.sequence, minlength=s)
-        (aa, ab), (ba, bb) = self.trans
-        f = np.zeros((longest, 2, s), dtype=np.float32)
-        f[0, 1] = x[0]
+        x = np.clip(sum(self.e[t.f[:, c]] for c in range(t.f.shape[1])) + self.bias, -40, 40)
+        parts, longest = t.segment[-1] + 1, int(t.place.max()) + 1
+        size = np.bincount(t.segment, minlength=parts)
+        order = np.argsort(-size, kind="stable")  # so those that are still running stand first
+        rank = np.empty(parts, dtype=np.int64)
+        rank[order] = np.arange(parts)
+        where = (t.place, rank[t.segment])
+        grid = np.zeros((longest, parts), dtype=np.float32)
+        grid[where] = x
+        running = np.searchsorted(-size[order], -np.arange(longest), side="left")
+        (aa, ab), (ba, bb) = np.exp(np.clip(self.trans, -30, 30)).astype(np.float32)
+        into, out = np.full(parts, -np.inf), np.zeros(parts)  # log odds before a segment's first token and after its last one
+        nxt = np.flatnonzero(~t.head)
+        if len(nxt):
+            many = np.zeros(parts, dtype=bool)
+            many[nxt], many[nxt - 1] = True, True
+            whole = np.zeros((parts, 2, 2))
+            whole[:, 0, 0] = whole[:, 1, 1] = 1
+            for k in range(longest):
+                own = order[: running[k]]
+                own = own[many[own]]
+                u, v = whole[own, 0], whole[own, 1]
+                up = np.exp(grid[k, rank[own]].astype(np.float64))[:, None]
+                u, v = up * (bb * u + ab * v), ba * u + aa * v
+                most = np.maximum(u.max(1), v.max(1))[:, None]
+                whole[own, 0], whole[own, 1] = u / most, v / most
+            which = np.arange(parts) - np.maximum.accumulate(np.where(t.head, np.arange(parts), 0))
+            first = np.flatnonzero(t.head & many)
+            whole[first, :, 0] = 0  # a line's first token has nothing before it: the odds after it are its own
+            start = np.exp(grid[0, rank[first]].astype(np.float64))
+            step = np.stack((start, np.ones(len(first))), 1)
+            for k in range(1, longest):
+                own = size[first] > k
+                up = np.exp(grid[k, rank[first[own]]].astype(np.float64))
+                a, b = step[own].T
+                a, b = up * (bb * a + ab * b), ba * a + aa * b
+                step[own] = np.stack((a, b), 1) / np.maximum(a, b)[:, None]
+            whole[first, :, 1] = step
+            after = np.zeros((parts, 2))
+            after[first] = step
+            by_turn = np.argsort(which, kind="stable")
+            edge = np.searchsorted(which[by_turn], np.arange(which.max() + 2))
+            for k in range(1, int(which.max()) + 1):
+                own = by_turn[edge[k] : edge[k + 1]]
+                before = after[own - 1]
+                into[own] = np.log(np.maximum(before[:, 0], 1e-300)) - np.log(np.maximum(before[:, 1], 1e-300))
+                got = (whole[own] @ before[:, :, None])[:, :, 0]
+                after[own] = got / got.max(1, keepdims=True)
+            behind = np.ones((parts, 2))
+            for k in range(int(which.max()), 0, -1):
+                own = by_turn[edge[k] : edge[k + 1]]
+                got = (whole[own].transpose(0, 2, 1) @ behind[own][:, :, None])[:, :, 0]
+                behind[own - 1] = got / got.max(1, keepdims=True)
+            out = np.log(np.maximum(behind[:, 0], 1e-300)) - np.log(np.maximum(behind[:, 1], 1e-300))
+        f, b = np.zeros((longest, parts), dtype=np.float32), np.zeros((longest, parts), dtype=np.float32)
+        f[0] = grid[0]
+        has = np.isfinite(into[order])
+        q = 1 / (1 + np.exp(-np.clip(into[order][has], -60, 60)))
+        f[0, has] += np.log((ab + (bb - ab) * q) / (aa + (ba - aa) * q))
         for k in range(1, longest):
-            f[k, 0] = np.logaddexp(f[k - 1, 0] + aa, f[k - 1, 1] + ba)
-            f[k, 1] = np.logaddexp(f[k - 1, 0] + ab, f[k - 1, 1] + bb) + x[k]
-        b = np.zeros((longest, 2, s), dtype=np.float32)
+            m = running[k]
+            q = 1 / (1 + np.exp(-np.clip(f[k - 1, :m], -60, 60)))
+            f[k, :m] = grid[k, :m] + np.log((ab + (bb - ab) * q) / (aa + (ba - aa) * q))
+        b[size[order] - 1, np.arange(parts)] = out[order]
         for k in range(longest - 2, -1, -1):
-            inside = size > k + 1
-            b[k, 0] = np.where(inside, np.logaddexp(aa + b[k + 1, 0], ab + x[k + 1] + b[k + 1, 1]), 0)
-            b[k, 1] = np.where(inside, np.logaddexp(ba + b[k + 1, 0], bb + x[k + 1] + b[k + 1, 1]), 0)
-        z = np.logaddexp(f[0, 0] + b[0, 0], f[0, 1] + b[0, 1])
-        p = np.exp(f[:, 1] + b[:, 1] - z)[t.place, t.sequence]
+            m = running[k + 1]
+            q = 1 / (1 + np.exp(-np.clip(grid[k + 1, :m] + b[k + 1, :m], -60, 60)))
+            b[k, :m] = np.log((ba + (bb - ba) * q) / (aa + (ab - aa) * q))
+        return x, f[where], b[where]
+
+    def marginals(self, t: Tokens, pairs: bool = False):
+        """Probability of toxic for each token; with ``pairs`` the expected transitions too."""
+        if not len(t.f):
+            return (np.zeros(0), np.zeros((2, 2))) if pairs else np.zeros(0)
+        x, f, b = self.odds(t)
+        p = 1 / (1 + np.exp(-(f + b).astype(np.float64)))
         if not pairs:
             return p
-        counts = np.zeros((2, 2))
-        for k in range(longest - 1):
-            inside = size > k + 1
-            for i in (0, 1):
-                for j in (0, 1):
-                    counts[i, j] += np.exp((f[k, i] + self.trans[i, j] + j * x[k + 1] + b[k + 1, j] - z)[inside]).sum()
-        return p, counts
+        inner = t.line[1:] == t.line[:-1]
+        before, here = f[:-1][inner].astype(np.float64), (x[1:] + b[1:])[inner]
+        (aa, ab), (ba, bb) = self.trans
+        w = np.stack((np.full(len(before), aa), ab + here, before + ba, before + bb + here))
+        w = np.exp(w - w.max(0))
+        return p, (w / w.sum(0)).sum(1).reshape(2, 2)
 
     def fit(self, t: Tokens, y: np.ndarray, epochs: int, rate: float = 0.3, decay: float = 2e-4):
         """Adagrad on the conditional log likelihood of the labels y, all sequences at once."""
         ge, gb, gt = np.full(1 << BITS, 1e-2), 1.0, np.ones((2, 2))
         seen = np.zeros((2, 2))
-        inner = t.place[1:] > 0
+        inner = t.line[1:] == t.line[:-1]
         np.add.at(seen, (y[:-1][inner], y[1:][inner]), 1)
         for _ in range(epochs):
             p, counts = self.marginals(t, True)
@@ -142,7 +206,7 @@ class ChainField:
         s = 1 / (1 + np.exp(-self.aggregate(p, t.row, len(texts)) @ self.agg))
         spans: list[list[dict]] = [[] for _ in texts]
         hot = np.flatnonzero(p > 0.5)
-        for run in np.split(hot, np.flatnonzero((np.diff(hot) != 1) | (np.diff(t.sequence[hot]) != 0)) + 1) if len(hot) else []:
+        for run in np.split(hot, np.flatnonzero((np.diff(hot) != 1) | (np.diff(t.line[hot]) != 0)) + 1) if len(hot) else []:
             r = t.row[run[0]]
             a, b = t.lo[run[0]], t.hi[run[-1]]
             before = t.w.data[t.w.base[r] : a].tobytes().decode("utf-8", "ignore")
