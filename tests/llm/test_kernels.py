@@ -63,16 +63,49 @@ def brute_coverage(doc, item, k):
 def test_tiling_agrees_with_brute_force():
     for _ in range(40):
         doc, item = text(rng.randint(5, 40)), text(rng.randint(5, 20))
-        index = decontamination.ItemIndex([7], [item], 3)
+        index = decontamination.ItemIndex([7], [item], 3, 0.01)
         found = decontamination.findings([1], [doc], index, 0.01)
         want = brute_coverage(doc.split(), item.split(), 3) / len(item.split())
         assert (found[0][2] if found else 0) == pytest.approx(want)
 
 
+def test_common_seeds_lose_nothing(monkeypatch):
+    """Items with common stems against brute force over all pairs, with few and many common seeds."""
+    for common in (0, 1, 2, 1000):
+        monkeypatch.setattr(decontamination, "COMMON", common)
+        for _ in range(10):
+            stem = text(6)
+            items = [stem + " " + text(rng.randint(0, 9)) for _ in range(6)] + [text(8), "", "of", stem]
+            docs = [text(30) + " " + stem + " " + text(10), items[0] + " " + text(5) + " " + items[6], text(40), "", "of"]
+            index = decontamination.ItemIndex(list(range(len(items))), items, 3, 0.6)
+            got = {(r[0], r[1]): r[2] for r in decontamination.findings(list(range(len(docs))), docs, index, 0.6)}
+            want = {}
+            for d, t in enumerate(docs):
+                for k, x in enumerate(items):
+                    if x:
+                        v = brute_coverage(t.split(), x.split(), min(3, len(x.split()))) / len(x.split())
+                        if v >= 0.6:
+                            want[d, k] = v
+            assert got == pytest.approx(want)
+
+
+def test_a_stem_of_many_items_is_cheap():
+    import time
+
+    stem = "what is the best answer to the question below"
+    items = [f"{stem} " + " ".join(f"q{k}w{j}" for j in range(20)) for k in range(3000)]
+    index = decontamination.ItemIndex(list(range(3000)), items, 4, 0.5)
+    doc = " ".join([stem] * 100 + items[7].split()[4:] + ["end"] * 400)
+    began = time.time()
+    found = decontamination.findings([1], [doc], index, 0.5)
+    assert time.time() - began < 0.5
+    assert [r[1] for r in found] == [7] and found[0][2] == 1.0
+
+
 def test_reordered_passage_is_covered():
     item = " ".join(f"w{k}" for k in range(40))
     parts = [" ".join(f"w{k}" for k in range(a, a + 10)) for a in (20, 0, 30, 10)]
-    index = decontamination.ItemIndex([1, 2, 3], [item, "", "a b"], 4)
+    index = decontamination.ItemIndex([1, 2, 3], [item, "", "a b"], 4, 0.5)
     found = decontamination.findings([5, 6, 7], ["noise " + " noise ".join(parts), "w1 w2 other text", "so a b it is"], index, 0.5)
     assert [(r[0], r[1]) for r in found] == [(7, 3), (5, 1)] or [(r[0], r[1]) for r in found] == [(5, 1), (7, 3)]
     assert {r[1]: r[2] for r in found} == {1: 1.0, 3: 1.0} and {r[1]: r[3] for r in found}[1] == 4
