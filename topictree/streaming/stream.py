@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,8 +15,16 @@ from topictree.operators.stats import bag, frequency
 from topictree.session import shared_path
 
 
+def as_pattern(path: str) -> str:
+    """A pattern that matches ``path`` alone: a stream then takes one file as well as a folder."""
+    head, cut, name = path.rstrip("/").rpartition("/")
+    plain = lambda part: re.sub(r"([\\\\{}\[\]*?])", r"\\\1", part)
+    at = next((k for k, c in enumerate(name) if c.isalnum()), None)
+    return plain(head) + cut + (plain(name) if at is None else f"{plain(name[:at])}[{name[at]}]{plain(name[at + 1 :])}")
+
+
 def file_stream(spark: SparkSession, path: str, schema, *, kind: str = "parquet", files_per_batch: int = 1000) -> DataFrame:
-    return spark.readStream.schema(schema).format(kind).option("maxFilesPerTrigger", files_per_batch).load(f"{path[:-1]}[{path[-1]}]")
+    return spark.readStream.schema(schema).format(kind).option("maxFilesPerTrigger", files_per_batch).load(as_pattern(path))
 
 
 def run(stream: DataFrame, each, checkpoint: str | None = None) -> None:
