@@ -8,12 +8,16 @@ aggregation: each task folds its own rows per digest before the shuffle, so a te
 third of all rows arrives as one row a task. Each micro-batch writes the entries that it changed
 to the shared folder; a later batch's entry replaces an earlier one's.
 
+Both joins by digest are plain joins of two written tables, so that a digest that a third of all rows
+have is split over tasks at run time (adaptive skew joins).
+
 A digest that was seen before is only a hit. Hits are compared with the located content byte by
 byte; should any differ, the groups are formed anew by the texts themselves.
 
 Defined results: a null text counts as empty; null doc_ids come after all others; of rows with
-equal text and equal doc_id one row (the first by file and row) stays. Extra columns are
-ignored by the groups and kept by ``deduplicated``. An empty table gives an empty result.
+equal text and equal doc_id one row (the first by file and row) stays. A text of any length is hashed
+and compared whole. Extra columns, whatever their names, are ignored by the groups and kept by
+``deduplicated``. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -24,6 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from topictree.session import shared_path, written
+from topictree.streaming.stream import as_pattern
 
 #: Runtime settings of the stream; each is put back afterwards.
 STREAM_CONF = {
@@ -69,14 +74,15 @@ def keyed_state(spark: SparkSession, path: str, *, files_per_batch: int = 10_000
         batch.write.mode("overwrite").parquet(f"{out}/batch={number}")  # a batch that is run again replaces its own entries
 
     with settings(spark, STREAM_CONF):
-        stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", files_per_batch).parquet(f"{path[:-1]}[{path[-1]}]")  # as a pattern it may be one file
+        stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", files_per_batch).parquet(as_pattern(path))
         counted = located(stream).groupBy("digest").agg(F.min(key).alias("best"), F.count(F.lit(1)).alias("group_size"))
         query = counted.writeStream.outputMode("update").foreachBatch(sink).option("checkpointLocation", shared_path(spark, "exact-stream")).trigger(availableNow=True).start()
         query.awaitTermination()
     if not rows.inputFiles() or query.lastProgress is None:
         return spark.createDataFrame([], STATE)
     changed = spark.read.schema(STATE + ", batch int").parquet(out)
-    return changed.groupBy("digest").agg(F.max_by(F.struct("best", "group_size"), "batch").alias("s")).select("digest", "s.*")
+    last = changed.groupBy("digest").agg(F.max_by(F.struct("best", "group_size"), "batch").alias("s")).select("digest", "s.*")
+    return written(last, "exact-last")  # a join of two tables as written: a partition of one hot digest can be split
 
 
 def exact_groups(spark: SparkSession, path: str, **how) -> DataFrame:
@@ -106,14 +112,16 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     """Rows of ``docs`` whose text is the first of its kind, with all columns of ``docs``.
 
     The rows are written to the shared folder first: a stream reads files, and the
-    locators point into them.
+    locators point into them. Other columns go under numbers meanwhile, so no name can clash.
     """
     spark, path = docs.sparkSession, shared_path(docs.sparkSession, "exact-content")
-    docs.write.parquet(path)
+    other = [c for c in docs.columns if c not in ("doc_id", "text")]
+    docs.select("doc_id", "text", *[docs[f"`{c}`"].alias(f"c{k}") for k, c in enumerate(other)]).write.parquet(path)
     at = exact_groups(spark, path).where("kept").select(F.col("file").alias("kept_file"), F.col("row").alias("kept_row"))
-    rows = spark.read.schema(docs.schema).parquet(path)
-    mine = rows.select(*docs.columns, rows["_metadata.file_path"].alias("__file"), rows["_metadata.row_index"].alias("__row"))
-    return mine.join(at, (F.col("__file") == F.col("kept_file")) & (F.col("__row") == F.col("kept_row")), "left_semi").select(docs.columns)
+    rows = spark.read.parquet(path).select("*", F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("row"))
+    kept = rows.join(at, (F.col("file") == F.col("kept_file")) & (F.col("row") == F.col("kept_row")), "left_semi")
+    back = {"doc_id": "doc_id", "text": "text"} | {c: f"c{k}" for k, c in enumerate(other)}
+    return kept.select(*[F.col(back[c]).alias(c) for c in docs.columns])
 
 
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
