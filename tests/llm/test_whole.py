@@ -48,3 +48,61 @@ def test_periodic_passages_are_one_span(spark):
             want[doc] = (len(ahead), len(passage))
     got = suffix_dedup.repeats(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
     assert sorted((r.doc_id, (r.start_word, r.n_words)) for r in got) == sorted(want.items())
+
+
+def shared_words(texts, n):
+    """Words of each text under any sequence of n words that another text has too."""
+    where = {}
+    for i, t in texts.items():
+        w = t.split()
+        for k in range(len(w) - n + 1):
+            where.setdefault(tuple(w[k : k + n]), []).append((i, k))
+    out = {i: set() for i in texts}
+    for places in where.values():
+        if len({i for i, _ in places}) > 1:
+            for i, k in places:
+                out[i].update(range(k, k + n))
+    return out
+
+
+def marked_words(rows):
+    out = {}
+    for r in rows:
+        out.setdefault(r.doc_id, set()).update(range(r.start_word, r.start_word + r.n_words))
+        for x in r.pieces:
+            assert r.start_word <= x.start_word and x.start_word + x.n_words <= r.start_word + r.n_words and x.other_id != r.doc_id
+    return out
+
+
+def test_passages_that_need_two_neighbours_are_found(spark):
+    """Neighbours that share one side only stand between two documents that share both."""
+    texts, g = {}, random.Random(148)
+    words = lambda n: [g.choice(LEX) for _ in range(n)]
+    for k in range(0, 400, 4):
+        a, key, b = words(30), words(20), words(30)
+        texts |= {k: a + key + b, k + 1: words(5) + key + b, k + 2: a + key + words(5), k + 3: words(9) + a[-15:] + key + b[:15] + words(9)}
+    texts = {i: " ".join(w) for i, w in texts.items()}
+    got = marked_words(suffix_dedup.repeats(spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")).collect())
+    want = shared_words(texts, 50)
+    assert got == {i: x for i, x in want.items() if x} and all(want[k + 3] for k in range(0, 400, 4))
+
+
+def test_random_tables_agree_with_brute_force(spark):
+    g, texts = random.Random(5), {}
+    lines = [[g.choice(LEX) for _ in range(g.randint(12, 45))] for _ in range(12)]
+    for i in range(120):  # frequent lines in any order
+        texts[i] = " ".join(x for k in range(g.randint(2, 6)) for x in g.choice(lines))
+    got = marked_words(suffix_dedup.repeats(spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")).collect())
+    assert got == {i: x for i, x in shared_words(texts, 50).items() if x}
+
+
+def test_one_id_with_several_texts(spark):
+    shared = " ".join(prose(60))
+    rows = [(1, " ".join(prose(30)) + " " + shared), (1, shared + " " + " ".join(prose(90))), (2, " ".join(prose(10))), (2**53 + 1, " ".join(prose(5)) + " " + shared), (3, " ".join(prose(70))), (3, " ".join(prose(20)))]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    spans = suffix_dedup.repeats(docs)
+    got = sorted((r.doc_id, r.start_word, r.n_words, r.other_id) for r in spans.collect())
+    assert got == [(1, 0, 60, 1), (1, 30, 60, 1), (2**53 + 1, 5, 60, 1)]
+    assert sum(shared in r.text for r in suffix_dedup.without_repeats(docs, spans).collect()) == 2
+    near = near_dup.near_classes(docs).collect()
+    assert len(near) == len(rows)

@@ -7,7 +7,11 @@ Suffixes whose first KEY words occur once are left out; the others are sorted by
 and compared with the nearest neighbours from other documents, then sorted and compared by what
 stands before, so both the longest match to the right and to the left are seen. Each match is
 extended left and right; matches of ``min_words`` words or more mark their span in both
-documents, and overlapping spans are joined.
+documents. Where three or more suffixes share a key, a passage may need the left of one neighbour
+and the right of another: there each sequence of ``min_words`` words that has the key as its minimiser
+and isn't marked yet is looked up by its hash. So the words marked are those of all sequences
+of ``min_words`` words that two documents share, no more and no fewer. Overlapping spans are joined;
+``pieces`` keeps the part that each comparison found, with the other document.
 
 Copies are folded first: of equal word sequences one takes part, and each copy of at least
 ``min_words`` words is a repeat as a whole.
@@ -18,9 +22,11 @@ Only documents that hold a repeated key are read again. The sorts are range-part
 passage that a third of all documents share is spread over tasks; the two rows at each border
 between tasks are compared in a further step, two rows a task. No group is gathered anywhere.
 
-Defined results: null or empty texts and texts under ``min_words`` words have no repeats. Null
-doc_ids take no part. Rows that repeat count as one document (one doc_id), other rows with equal
-text are copies. Repeats within one document alone aren't reported. Extra columns are ignored.
+Defined results: null or empty texts and texts under ``min_words`` words have no repeats; texts of any
+length are read whole. Null doc_ids take no part. Rows that repeat count as one document (one doc_id),
+other rows with equal text are copies; rows of one doc_id with different texts are different documents, told
+apart by ``digest``. Ties (several partners for a span) go to the smallest doc_id. Repeats within one document
+alone aren't reported. Extra columns are ignored, whatever their names. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -41,8 +47,8 @@ LEFT, RIGHT = WINDOW - 1, WINDOW - 1  # words kept before the key and after it
 SPAN = "doc bigint, lo bigint, hi bigint, other bigint"
 
 
-def window_minima(h: np.ndarray, size: int) -> np.ndarray:
-    """Positions of the least value (the last one of equals) of each full window."""
+def each_minimum(h: np.ndarray, size: int) -> np.ndarray:
+    """For each full window the position of its least value (the last one of equals)."""
     n = len(h) - size + 1
     if n <= 0:
         return np.zeros(0, dtype=np.int64)
@@ -54,7 +60,11 @@ def window_minima(h: np.ndarray, size: int) -> np.ndarray:
         right = best[step:] <= best[:m]
         best, at = np.where(right, best[step:], best[:m]), np.where(right, at[step:], at[:m])
         reach += step
-    return np.unique(at[:n])
+    return at[:n]
+
+
+def window_minima(h: np.ndarray, size: int) -> np.ndarray:
+    return np.unique(each_minimum(h, size))
 
 
 def retained(w: kernel.Words) -> tuple[np.ndarray, np.ndarray]:
@@ -195,37 +205,100 @@ def neighbours(rows: DataFrame, side: str, least: int) -> DataFrame:
     return found.where("border < 0").select("doc", "lo", "hi", "other").unionByName(edges.mapInPandas(across, SPAN))
 
 
+def open_windows(docs: DataFrame, least: int) -> DataFrame:
+    """(hash, doc, word): sequences of ``least`` words not marked yet whose minimiser is one of ``several`` (its positions)."""
+
+    def run(batches):
+        for batch in batches:
+            ids, texts, several, marked = batch["doc"].to_numpy(dtype=np.int64), batch["text"].tolist(), batch["several"].tolist(), batch["marked"].tolist()
+            for lo, hi in kernel.slices(texts):
+                w = kernel.words(texts[lo:hi], lower=False)
+                h, at = kernel.grams(w, KEY)
+                full, start = kernel.grams(w, least)
+                if not len(full):
+                    continue
+                wanted, done = np.zeros(len(w.hash) + 1, dtype=bool), np.zeros(len(w.hash) + 2, dtype=np.int64)
+                for k in range(lo, hi):
+                    first = w.first[k - lo]
+                    wanted[first + np.asarray(several[k], dtype=np.int64)] = True
+                    for a, b in [] if marked[k] is None else [(x["lo"], x["hi"]) for x in marked[k]]:
+                        done[first + a] += 1
+                        done[max(first + a, first + b - least + 1)] -= 1
+                gram = np.searchsorted(at, start)  # the first key of each sequence
+                pick = at[each_minimum(h, WINDOW)[gram]]
+                keep = wanted[pick] & (np.cumsum(done)[start] == 0)
+                start = start[keep]
+                row = w.row[start]
+                yield pd.DataFrame({"hash": full[keep].view(np.int64), "doc": ids[lo:hi][row], "word": start - w.first[row]})
+
+    return docs.mapInPandas(run, "hash bigint, doc bigint, word bigint")
+
+
+def joined(spans: DataFrame) -> DataFrame:
+    """Overlapping spans of each document as one: doc, lo, hi, other, pieces."""
+    before = Window.partitionBy("doc").orderBy("lo", "hi")
+    spans = spans.withColumn("new", F.when(F.col("lo") > F.max("hi").over(before.rowsBetween(Window.unboundedPreceding, -1)), 1).otherwise(0))
+    piece = spans.withColumn("part", F.sum("new").over(before)).groupBy("doc", "part", "other").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    found = F.struct(F.col("other").alias("other_id"), F.col("lo").alias("start_word"), (F.col("hi") - F.col("lo")).alias("n_words"))
+    return piece.groupBy("doc", "part").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("other").alias("other"), F.sort_array(F.collect_list(found)).alias("pieces")).drop("part")
+
+
 def repeats(docs: DataFrame, *, min_words: int = KEY + WINDOW - 1) -> DataFrame:
-    """(doc_id, start_word, n_words, other_id, copies): maximal spans that other documents have too.
+    """(doc_id, digest, start_word, n_words, other_id, pieces, copy): maximal spans of shared sequences of ``min_words`` words.
 
-    ``other_id`` is the smallest document with which a comparison found (part of) the span.
-    ``min_words`` must be at least KEY + WINDOW - 1 for the guarantee.
+    ``pieces``: the parts that comparisons found, each with the other document (other_id, start_word, n_words);
+    ``other_id`` is the smallest of them. ``min_words`` must be at least KEY + WINDOW - 1.
     """
+    if min_words < KEY + WINDOW - 1:
+        raise ValueError(f"min_words is at least {KEY + WINDOW - 1}")
     plain = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("bigint").alias("doc"), "text")
     named = written(digests(plain), "repeats-digests")
+    several = written(named.groupBy("doc").agg(F.min("d1").alias("a"), F.max("d1").alias("b")).where("a < b").select("doc"), "repeats-several")
+    if not several.limit(1).count():
+        return _repeats(plain, named, min_words)
+    key = F.when(F.col("more"), F.xxhash64("doc", "text")).otherwise(F.col("doc"))  # doc_ids with several texts
+    keyed = written(plain.join(several.withColumn("more", F.lit(True)), "doc", "left").select(key.alias("key"), "doc", "text"), "repeats-keyed")
+    plain = keyed.select(F.col("key").alias("doc"), "text")
+    out = written(_repeats(plain, written(digests(plain), "repeats-digests"), min_words).withColumnRenamed("doc_id", "key"), "repeats-found")
+    names = keyed.select("key", "doc").distinct()
+    of = names.select(F.col("key").alias("other_key"), F.col("doc").alias("other_doc"))
+    piece = out.select("key", "start_word", F.explode("pieces").alias("p")).join(of, F.col("p.other_id") == F.col("other_key"))
+    piece = piece.groupBy("key", "start_word").agg(F.min("other_doc").alias("other_id"), F.sort_array(F.collect_list(F.struct(F.col("other_doc").alias("other_id"), F.col("p.start_word").alias("start_word"), F.col("p.n_words").alias("n_words")))).alias("pieces"))
+    return out.drop("other_id", "pieces").join(names, "key").join(piece, ["key", "start_word"]).select(F.col("doc").alias("doc_id"), "digest", "start_word", "n_words", "other_id", "pieces", "copy")
+
+
+def _repeats(plain: DataFrame, named: DataFrame, min_words: int) -> DataFrame:
+    """``repeats`` where a doc has one text."""
     groups = named.groupBy("d1", "d2").agg(F.min("doc").alias("rep"), F.max("doc").alias("most"), F.count(F.lit(1)).alias("copies"))
     copied = written(groups.where("rep < most"), "repeats-copies")
     found = written(suffixes(plain), "repeats-suffixes")
-    keys = written(found.groupBy("key").agg(F.min("doc").alias("a"), F.max("doc").alias("b")).where("a < b").select("key"), "repeats-keys")
+    keys = written(found.groupBy("key").agg(F.min("doc").alias("a"), F.max("doc").alias("b"), F.count(F.lit(1)).alias("n")).where("a < b").select("key", (F.col("n") > 2).alias("more")), "repeats-keys")
     follows = named.join(copied, ["d1", "d2"]).where("doc <> rep").select("doc").distinct()
     mine = found.join(keys, "key").join(written(follows, "repeats-follow"), "doc", "left_anti")
-    mine = mine.groupBy("doc").agg(F.collect_list("key").alias("keys"), F.collect_list("word").alias("words"))
-    rows = written(with_surroundings(plain.join(mine, "doc")), "repeats-rows")
-    spans = neighbours(rows, "after", min_words).unionByName(neighbours(rows, "before", min_words)).distinct()
-    before = Window.partitionBy("doc").orderBy("lo", "hi")
-    spans = spans.withColumn("new", F.when(F.col("lo") > F.max("hi").over(before.rowsBetween(Window.unboundedPreceding, -1)), 1).otherwise(0))
-    spans = spans.withColumn("part", F.sum("new").over(before)).groupBy("doc", "part").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("other").alias("other"))
-    spans = spans.select(F.col("doc").alias("doc_id"), F.col("lo").alias("start_word"), (F.col("hi") - F.col("lo")).alias("n_words"), F.col("other").alias("other_id"))
-    whole = named.join(copied, ["d1", "d2"]).where(F.col("n_words") >= min_words)
-    whole = whole.select(F.col("doc").alias("doc_id"), F.lit(0).cast("bigint").alias("start_word"), "n_words", F.when(F.col("doc") == F.col("rep"), F.col("most")).otherwise(F.col("rep")).alias("other_id")).distinct()
+    mine = written(mine.groupBy("doc").agg(F.collect_list("key").alias("keys"), F.collect_list("word").alias("words"), F.collect_list(F.when(F.col("more"), F.col("word"))).alias("several")), "repeats-mine")
+    once = plain.dropDuplicates(["doc"]) if named.groupBy("doc").agg(F.count(F.lit(1)).alias("n")).where("n > 1").limit(1).count() else plain
+    rows = written(with_surroundings(once.join(mine.drop("several"), "doc")), "repeats-rows")
+    spans = written(neighbours(rows, "after", min_words).unionByName(neighbours(rows, "before", min_words)).distinct(), "repeats-spans")
+    marked = joined(spans).groupBy("doc").agg(F.collect_list(F.struct("lo", "hi")).alias("marked"))
+    left = mine.where(F.size("several") > 0).select("doc", "several").join(marked, "doc", "left")
+    windows = written(open_windows(once.join(left, "doc"), min_words), "repeats-windows")
+    shared = windows.groupBy("hash").agg(F.min("doc").alias("a"), F.max("doc").alias("b")).where("a < b")
+    more = windows.join(written(shared, "repeats-shared"), "hash").select("doc", F.col("word").alias("lo"), (F.col("word") + min_words).alias("hi"), F.when(F.col("doc") == F.col("a"), F.col("b")).otherwise(F.col("a")).alias("other"))
+    spans = joined(spans.unionByName(more))
+    digest = named.select("doc", F.col("d1").alias("digest")).distinct()
+    spans = spans.join(digest, "doc").select(F.col("doc").alias("doc_id"), "digest", F.col("lo").alias("start_word"), (F.col("hi") - F.col("lo")).alias("n_words"), F.col("other").alias("other_id"), "pieces")
+    whole = named.join(copied, ["d1", "d2"]).where(F.col("n_words") >= min_words).distinct()
+    other = F.when(F.col("doc") == F.col("rep"), F.col("most")).otherwise(F.col("rep"))
+    zero = F.lit(0).cast("bigint")
+    whole = whole.select(F.col("doc").alias("doc_id"), F.col("d1").alias("digest"), zero.alias("start_word"), "n_words", other.alias("other_id"), F.array(F.struct(other.alias("other_id"), zero.alias("start_word"), "n_words")).alias("pieces"))
     part = spans.join(written(whole.select("doc_id"), "repeats-whole"), "doc_id", "left_anti")
     return whole.withColumn("copy", F.lit(True)).unionByName(part.withColumn("copy", F.lit(False)))
 
 
 def without_repeats(docs: DataFrame, spans: DataFrame) -> DataFrame:
     """``docs`` with each span cut out of the texts of all but the smallest doc_id that it names."""
-    later = spans.where("other_id < doc_id").groupBy("doc_id").agg(F.collect_list(F.struct("start_word", "n_words")).alias("__spans"))
-    joined = docs.join(later, "doc_id", "left")
+    later = spans.where("other_id < doc_id").groupBy(F.col("doc_id").alias("of")).agg(F.collect_list(F.struct("digest", "start_word", "n_words")).alias("spans"))
+    rows = docs.select(F.struct(*[docs[f"`{c}`"].alias(c) for c in docs.columns]).alias("row")).join(later, F.col("row.doc_id") == F.col("of"), "left")
 
     def cut(texts: pd.Series, spans: pd.Series) -> pd.Series:
         out = []
@@ -234,16 +307,17 @@ def without_repeats(docs: DataFrame, spans: DataFrame) -> DataFrame:
                 out.append(t)
                 continue
             w = kernel.words([t], lower=False)
-            raw, keep, at = w.data.tobytes(), [], 0
-            for x in sorted(s, key=lambda x: x["start_word"]):
+            raw, keep, at, mine = w.data.tobytes(), [], 0, int(sequence_digest(w)[0].view(np.int64)[0])
+            for x in sorted((x for x in s if x["digest"] == mine), key=lambda x: x["start_word"]):
                 a, b = int(w.start[x["start_word"]]), int(w.end[x["start_word"] + x["n_words"] - 1])
                 keep.append(raw[at:a])
                 at = max(at, b)
             out.append((b"".join(keep) + raw[at:-1]).decode("utf-8", "replace"))
         return pd.Series(out)
 
-    kind = "array<struct<start_word:bigint,n_words:bigint>>"
-    return joined.withColumn("text", F.pandas_udf(cut, "string")("text", F.col("__spans").cast(kind))).select(docs.columns)
+    kind = "array<struct<digest:bigint,start_word:bigint,n_words:bigint>>"
+    text = F.pandas_udf(cut, "string")("row.text", F.col("spans").cast(kind))
+    return rows.select(*[text.alias(c) if c == "text" else F.col(f"row.`{c}`").alias(c) for c in docs.columns])
 
 
 def op7_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
