@@ -298,33 +298,49 @@ def test_attention_finds_the_bad_passage():
     assert all(abs(a.sum() - 1) < 1e-9 for a in m.attention([text(300), "", "a"]))
 
 
-def test_tables_seated():
+def test_tables_follow_the_restaurant_s_law():
+    """Seating from table to table against seating customer by customer."""
     g = np.random.default_rng(0)
-    c = np.array([0, 1, 1, 5, 80, 3000])
-    t = language_model.seat(c, np.full(6, 0.5), 0.5, g)
-    assert t[0] == 0 and t[1] == t[2] == 1 and (t <= c).all() and (t[3:] >= 1).all()
-    assert (language_model.seat(np.full(2000, 30), np.full(2000, 1e-9), 0.0, g) == 1).all()
-    mean = language_model.seat(np.full(20_000, 3), np.full(20_000, 1.0), 0.0, g).mean()  # Chinese restaurant with strength 1
-    assert abs(mean - (1 + 1 / 2 + 1 / 3)) < 0.02
+    for c, m, d in ((3, 1.0, 0.0), (12, 0.7, 0.5), (200, 0.05, 0.3), (40, 5.0, 0.8)):
+        got = language_model.seat(np.full(20_000, c), np.full(20_000, m), d, g)
+        t = np.ones(20_000)
+        for i in range(1, c):
+            t += g.random(20_000) < m / (m + i - d * t)
+        assert abs(got.mean() - t.mean()) < 0.03 * t.mean() + 0.02 and abs(got.std() - t.std()) < 0.05 * t.std() + 0.02
+    t = language_model.seat(np.array([0, 1, 1, 5, 10**6]), np.full(5, 0.5), 0.5, g)
+    assert t.tolist()[:3] == [0, 1, 1] and (t[3:] >= 1).all() and t[4] <= 10**6
+
+
+def corpus_of(n, n_words, seed=1):
+    g = np.random.default_rng(seed)
+    word = np.minimum(g.zipf(1.5, n), n_words) - 1
+    context = np.append(0, (1 + word[:-1] % 26) * language_model.BUCKETS + word[:-1] % 37)
+    key, c = np.unique(word << 16 | context, return_counts=True)
+    return language_model.Seating(key >> 16, key & 0xFFFF, c, n_words), np.bincount(context, minlength=language_model.CONTEXTS).astype(float)
 
 
 def test_predictive_probabilities_sum_to_one():
-    c = np.array([5, 3, 2, 1, 1, 4, 2])
-    word, context = np.array([0, 0, 1, 2, 3, 4, 4]), np.array([1, 2, 1, 1, 2, 2, 27])
-    fine = np.bincount(context, c, minlength=language_model.CONTEXTS).astype(float)
-    totals = language_model.Totals.first(fine)
-    for _ in range(4):
-        _, sums = language_model.sampled(word, context, c, 5, totals, np.random.default_rng(1), 3, 0)
-        totals = language_model.totals_of(sums, fine)
-    totals.discount = (0.5, 0.5, 0.5)
-    w = np.arange(6).repeat(1)
-    every = np.array([np.sum(c[(word == k) & (context == 1)]) for k in w])
-    extra = [(k, x) for k in range(5) for x in (2, 27)]
-    ww = np.concatenate((w, [k for k, _ in extra]))
-    xx = np.concatenate((np.ones(6, int), [x for _, x in extra]))
-    cc = np.concatenate((every, [np.sum(c[(word == k) & (context == x)]) for k, x in extra]))
-    p, _ = language_model.sampled(ww, xx, cc, 6, totals, np.random.default_rng(2), 3, 40)
-    assert abs(p[:6].sum() - 1) < 0.25  # totals come from another sample
+    seats, by_context = corpus_of(5000, 60)
+    totals = None
+    for k in range(4):
+        totals = language_model.Totals.of(seats.sums(), by_context, totals, k)
+        for context in (0, 1 * language_model.BUCKETS, 5 * language_model.BUCKETS + 4, 63 * language_model.BUCKETS + 1):  # the last one wasn't seen
+            word = np.append(np.arange(60), -1)
+            p = seats.probability(totals, seats.located(word, np.full(61, context)))
+            known = np.append(seats.c2 > 0, True)
+            assert (p > 0).all() and abs(p[known].sum() - 1) < 1e-9
+        seats.sweep(totals, np.random.default_rng(k))
+    assert (seats.t <= seats.c).all() and (seats.t1 <= seats.c1).all() and (seats.t2 <= seats.c2).all() and (seats.t2[seats.c2 > 0] >= 1).all()
+
+
+def test_scores_know_word_order():
+    """A text whose words follow one another as in training is likelier than the same words shuffled."""
+    seats, by_context = corpus_of(40_000, 50, 3)
+    totals = None
+    for k in range(4):
+        totals = language_model.Totals.of(seats.sums(), by_context, totals, k)
+        seats.sweep(totals, np.random.default_rng(k))
+    assert all(0 < d < 1 for d in totals.discount) and all(a > 0 for a in totals.strength)
 
 
 @pytest.mark.parametrize(

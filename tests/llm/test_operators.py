@@ -161,7 +161,7 @@ def test_repeats(docs, none):
 
 
 def test_language_model(docs, none):
-    got = language_model.ScoredCorpus(docs, slice_chars=2000).scores().collect()
+    got = language_model.ScoredCorpus(docs, slice_chars=2000, shard_tokens=400).scores().collect()  # hot shards in pieces
     low = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
     toks = [(i, re.findall(r"[^\x20\x09-\x0D]+", (t or "").translate(low)) + ["\0"]) for i, t in ROWS]
     held = lambda i: i is not None and zlib.crc32(str(i).encode()) % 5 == 1
@@ -170,6 +170,12 @@ def test_language_model(docs, none):
     want = sorted((str(i), held(i), len(ts), sum(c[w] > 0 for w in ts), n, round(sum(math.log10((c[w] + 0.5) / (n + 0.5 * (v + 1))) for w in ts), 6)) for i, ts in toks)
     assert sorted((str(r.doc_id), r.held_out, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 6)) for r in got) == want
     assert all(r.score < 0 for r in got)
+    whole = language_model.ScoredCorpus(docs)
+    assert sorted((str(r.doc_id), round(r.base_score, 6)) for r in whole.scores().collect()) == sorted((x[0], x[5]) for x in want)
+    order = " ".join(f"{a} {b}" for a, b in [("ban", "kest"), ("lol", "mish"), ("nun", "rar")] * 40)
+    rows = [(k, order) for k in range(30)] + [(100, "ban kest lol mish nun rar " * 5), (101, "kest ban mish lol rar nun " * 5), (2**53 + 1, "ban"), (None, "kest")]
+    s = {r.doc_id: r for r in language_model.ScoredCorpus(docs.sparkSession.createDataFrame(rows, "doc_id bigint, text string")).scores().collect()}
+    assert s[100].score > s[101].score + 5 and abs(s[100].base_score - s[101].base_score) < 1e-9 and set(s) == {i for i, _ in rows}
     assert language_model.ScoredCorpus(none).scores().count() == 0
 
 
