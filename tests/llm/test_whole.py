@@ -104,5 +104,36 @@ def test_one_id_with_several_texts(spark):
     got = sorted((r.doc_id, r.start_word, r.n_words, r.other_id) for r in spans.collect())
     assert got == [(1, 0, 60, 1), (1, 30, 60, 1), (2**53 + 1, 5, 60, 1)]
     assert sum(shared in r.text for r in suffix_dedup.without_repeats(docs, spans).collect()) == 2
-    near = near_dup.near_classes(docs).collect()
-    assert len(near) == len(rows)
+    near = near_dup.near_classes(docs)
+    assert near.count() == len(rows)
+    assert near_dup.one_of_each(docs).count() == len(rows)  # six texts, none near to another
+    twice = docs.unionByName(docs).unionByName(spark.createDataFrame([(0, rows[0][1] + " end")], "doc_id bigint, text string"))
+    got = {(r.doc_id, r.text) for r in near_dup.one_of_each(twice).collect()}
+    assert got == {(0, rows[0][1] + " end"), *rows[1:]} and near_dup.one_of_each(twice).count() == len(rows)
+
+
+def test_classes_at_the_threshold_agree_with_brute_force(spark):
+    """Weighted Jaccard of all pairs under the operator's own weights, many of them next to 0.8."""
+    g, texts = random.Random(3), {}
+    for k in range(25):
+        base = prose(120)
+        for j in range(4):
+            w = list(base)
+            for p in g.sample(range(120), g.randint(1, 5)):
+                w[p] = f"{k}v{j}p{p}"
+            texts[4 * k + j] = " ".join(w)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")
+    idf = near_dup.idf_table(docs, 0.25)
+    label = {i: i for i in texts}
+    close = 0
+    for k in range(25):  # texts of different bases share nothing
+        ids = range(4 * k, 4 * k + 4)
+        for a in ids:
+            for b in ids:
+                v = near_dup.similarity([texts[a]], [texts[b]], idf)[0] if a < b else 0
+                close += 0.75 <= v < 0.85
+                if v >= 0.8:
+                    old, new = max(label[a], label[b]), min(label[a], label[b])
+                    label = {i: new if x == old else x for i, x in label.items()}
+    got = {r.doc_id: r.class_id for r in near_dup.near_classes(docs).collect()}
+    assert got == label and close > 10 and len(set(label.values())) > 25

@@ -5,7 +5,8 @@ idf = 1 + ``idf_slope`` * ln((N + 1) / df) / ln(N + 1). The slope is small, so t
 which a large group shares don't count for much less than those in which its members differ. Document
 frequencies are counted over all documents in a sketch of fixed width; what other shingles add
 to a cell is taken off on average. The sketch is what travels to the tasks: 4 bytes a cell,
-whatever the corpus.
+whatever the corpus. A shingle has the same weight in every document, so the similarity stays a
+weighted Jaccard at any load; with the slope, the noise of a cell moves a weight by a few hundredths at most.
 
 Each document gets bands x rows consistent weighted samples; documents that agree in a band
 share a bucket and two that reach 0.8 do so in some of the 18 bands of 5 with probability 0.999. Candidates are
@@ -22,9 +23,10 @@ block it meets and not once for a member. Of the buckets that a pair shares the
 it. Classes are the connected components of all the links.
 
 Defined results: a null text counts as empty; equal texts (empty ones too) form a class; texts
-under five words have one shingle of all their words. Null doc_ids take no part in classes (each
-such row is its own, class_id null). Rows that repeat are copies. Ties go to the smallest
-doc_id. Extra columns are ignored. An empty table gives an empty result.
+under five words have one shingle of all their words; texts of any length are compared whole. Null doc_ids
+take no part in classes (each such row is its own, class_id null) and stay. Rows that repeat are copies.
+Rows of one doc_id with different texts are different documents, each in the class of its text. Ties go to
+the smallest doc_id. Extra columns are ignored, whatever their names. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -40,7 +42,7 @@ from topictree.llm.kernel import U64
 from topictree.session import written
 
 SHINGLE, WIDTH = 5, 1 << 20
-SIGNATURE = "doc_id bigint, d1 bigint, d2 bigint, bands array<bigint>"
+SIGNATURE = "doc_id bigint, th bigint, d1 bigint, d2 bigint, bands array<bigint>"
 
 
 def shingles(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, kernel.Words]:
@@ -169,7 +171,7 @@ def signatures(docs: DataFrame, idf, bands: int, rows: int) -> DataFrame:
                     who, k = sampler.sample(row, h, weights(h, count, idf.value), hi - lo)
                     for r, x in zip(who.tolist(), k.view(np.int64), strict=True):
                         keys[r] = x
-                yield pd.DataFrame({"doc_id": ids[lo:hi], "d1": d1.view(np.int64), "d2": d2.view(np.int64), "bands": keys})
+                yield pd.DataFrame({"doc_id": ids[lo:hi], "th": batch["th"].iloc[lo:hi].to_numpy(), "d1": d1.view(np.int64), "d2": d2.view(np.int64), "bands": keys})
 
     return docs.mapInPandas(sign, SIGNATURE)
 
@@ -299,19 +301,28 @@ def components(links: DataFrame, name: str) -> DataFrame:
 
 
 def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 18, rows: int = 5, idf_slope: float = 0.25, block: int = 256) -> DataFrame:
-    """(doc_id, class_id, class_size, copies): the classes of all documents, one row per row of ``docs``."""
+    """(doc_id, class_id, class_size, copies, kept, th): the classes of all documents, one row per row of ``docs``.
+
+    ``kept`` marks the rows of the text that stays, the class's smallest doc_id; ``th`` is the text's 64-bit hash.
+    """
     spark = docs.sparkSession
-    named = docs.where("doc_id is not null").select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    named = docs.where("doc_id is not null").select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).withColumn("th", F.xxhash64("text"))
     idf = spark.sparkContext.broadcast(idf_table(named, idf_slope))
     signed = written(signatures(named, idf, bands, rows), "near-signed")
-    copies = written(signed.groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min("bands").alias("bands")), "near-copies")
-    members = copies.select(F.col("rep").alias("doc"), F.explode("bands").alias("bucket"))
+    copies = signed.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "th")).alias("rep"), F.count(F.lit(1)).alias("copies"), F.min("bands").alias("bands"))
+    copies = written(copies.select("d1", "d2", "copies", "bands", F.col("rep.doc_id").alias("rep"), F.col("rep.th").alias("th"), F.col("rep.doc_id").alias("node")), "near-copies")
+    several = copies.groupBy("rep").agg(F.count(F.lit(1)).alias("texts"), F.min("th").alias("first")).where("texts > 1")
+    if several.limit(1).count():  # doc_ids with several texts: all but one go under a number of their own
+        own = F.when(F.col("texts").isNull() | (F.col("th") == F.col("first")), F.col("rep")).otherwise(F.xxhash64("rep", "th"))
+        copies = written(copies.join(several, "rep", "left").withColumn("node", own).drop("texts", "first"), "near-copies")
+    members = copies.select(F.col("node").alias("doc"), F.explode("bands").alias("bucket"))
     sizes = written(members.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "near-sizes")
     places = members.join(sizes, "bucket")
     central = places.groupBy("doc").agg(F.sum("n").alias("central"))
     members = written(places.drop("n").join(central, "doc"), "near-members")
-    used = copies.select(F.col("rep").alias("doc_id"), "bands").join(members.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    texts = written(named.join(used, "doc_id").dropDuplicates(["doc_id"]).withColumn("chars", F.length("text")), "near-texts")
+    used = copies.select("node", F.col("rep").alias("doc_id"), "th", "bands").join(members.select(F.col("doc").alias("node")).distinct(), "node", "left_semi")
+    texts = named.join(used, ["doc_id", "th"]).dropDuplicates(["node"]).select(F.col("node").alias("doc_id"), "text", "bands", F.length("text").alias("chars"))
+    texts = written(texts, "near-texts")
     chosen = members.groupBy("bucket").agg(F.max_by("doc", F.struct("central", -F.col("doc"))).alias("pivot"))
     met = members.join(chosen, "bucket").where("doc <> pivot").select("bucket", "doc", F.least("doc", "pivot").alias("a"), F.greatest("doc", "pivot").alias("b"))
     met = written(met, "near-met")
@@ -327,22 +338,28 @@ def near_classes(docs: DataFrame, *, least: float = 0.8, bands: int = 18, rows:
     found = written(block_links(met, texts, idf, least, block), "near-links")
     if found.limit(1).count():
         label = joined(found.distinct())
-    of_rep = copies.join(label.withColumnRenamed("node", "rep"), "rep", "left").select("d1", "d2", "copies", F.coalesce("label", "rep").alias("class_id"))
+    of_rep = copies.drop("bands").join(label.drop("chars"), "node", "left").withColumn("label", F.coalesce("label", "node"))
     of_rep = written(of_rep, "near-reps")
-    size = written(of_rep.groupBy("class_id").agg(F.sum("copies").alias("class_size")), "near-class-sizes")
-    out = signed.join(written(of_rep.join(size, "class_id"), "near-keyed"), ["d1", "d2"]).select("doc_id", "class_id", "class_size", "copies")
-    alone = docs.where("doc_id is null").select(F.col("doc_id").cast("bigint").alias("doc_id"), F.lit(None).cast("bigint").alias("class_id"), F.lit(1).cast("bigint").alias("class_size"), F.lit(1).cast("bigint").alias("copies"))
+    size = of_rep.groupBy("label").agg(F.sum("copies").alias("class_size"), F.min(F.struct("rep", "node")).alias("lead"))
+    keyed = of_rep.withColumnRenamed("th", "rep_th").join(size, "label").withColumn("class_id", F.col("lead.rep")).withColumn("leads", F.col("lead.node") == F.col("node"))
+    kept = F.col("leads") & (F.col("doc_id") == F.col("rep")) & (F.col("th") == F.col("rep_th"))
+    out = signed.drop("bands").join(written(keyed, "near-keyed"), ["d1", "d2"]).select("doc_id", "class_id", "class_size", "copies", kept.alias("kept"), "th")
+    none, one = F.lit(None).cast("bigint"), F.lit(1).cast("bigint")
+    alone = docs.where("doc_id is null").select(none.alias("doc_id"), none.alias("class_id"), one.alias("class_size"), one.alias("copies"), F.lit(True).alias("kept"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("th"))
     return out.unionByName(alone)
 
 
 def one_of_each(docs: DataFrame, **how) -> DataFrame:
     """Rows of ``docs`` without those that follow another of their class; of rows that repeat one stays."""
-    stays = near_classes(docs, **how).where("class_id = doc_id or doc_id is null").select("doc_id").distinct()
-    rows = docs.join(stays, docs["doc_id"].eqNullSafe(stays["doc_id"]), "left_semi").select(docs.columns)
-    repeats = docs.agg(F.count("doc_id") > F.count_distinct("doc_id")).first()[0]
-    return rows.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(rows.where("doc_id is null")) if repeats else rows
+    stays = near_classes(docs, **how).where("kept and doc_id is not null").groupBy(F.col("doc_id").alias("of"), "th").agg(F.count(F.lit(1)).alias("n"))
+    stays = written(stays, "near-stays")
+    row = F.struct(*[docs[f"`{c}`"].alias(c) for c in docs.columns]).alias("row")
+    named = docs.where("doc_id is not null").select(row, F.col("doc_id").cast("bigint").alias("id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("hash"))
+    rows = named.join(stays, (F.col("id") == F.col("of")) & (F.col("hash") == F.col("th")), "left_semi")
+    rows = rows.dropDuplicates(["id", "hash"]) if stays.where("n > 1").limit(1).count() else rows
+    return rows.select(*[F.col(f"row.`{c}`").alias(c) for c in docs.columns]).unionByName(docs.where("doc_id is null"))
 
 
 def op5_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document with its class of near duplicates."""
-    return near_classes(spark.read.parquet(f"{sf_dir}/documents.parquet")).withColumn("kept", F.col("doc_id") == F.col("class_id"))
+    return near_classes(spark.read.parquet(f"{sf_dir}/documents.parquet")).drop("th")
