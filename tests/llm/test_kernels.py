@@ -298,6 +298,42 @@ def test_attention_finds_the_bad_passage():
     assert all(abs(a.sum() - 1) < 1e-9 for a in m.attention([text(300), "", "a"]))
 
 
+def bags_of(n, seed=9):
+    g = np.random.default_rng(seed)
+    size = g.integers(1, 6, n)
+    row = np.repeat(np.arange(n), size)
+    return g.normal(size=(len(row), quality.N_FEATURES)), row, (g.random(n) < 0.5).astype(float)
+
+
+def test_attention_agrees_with_loops_and_differences():
+    x, row, y = bags_of(7)
+    m = quality.AttentionBags(hidden=5, gates=3)
+    p = m.p
+    out = []
+    for k in range(7):  # forward pass bag by bag
+        h = [np.tanh(np.clip(v, -8, 8) @ p["W"] + p["b"]) for v in x[row == k]]
+        e = np.array([p["w"] @ (np.tanh(p["V"].T @ v) / (1 + np.exp(-(p["U"].T @ v)))) for v in h])
+        a = np.exp(e) / np.exp(e).sum()
+        out.append(1 / (1 + np.exp(-(p["v"] @ sum(w * v for w, v in zip(a, h, strict=True)) + p["c"][0]))))
+    assert np.allclose(m.forward(x, row)[-1], out)
+
+    def loss():
+        s = m.forward(x, row)[-1]
+        return -(y * np.log(s) + (1 - y) * np.log(1 - s)).mean()
+
+    grad, g = m.gradient(x, row, y), np.random.default_rng(1)
+    for name, v in p.items():
+        for _ in range(4):
+            at = tuple(g.integers(0, n) for n in v.shape)
+            old = v[at]
+            v[at] = old + 1e-5
+            up = loss()
+            v[at] = old - 1e-5
+            down = loss()
+            v[at] = old
+            assert grad[name][at] == pytest.approx((up - down) / 2e-5, abs=1e-7, rel=1e-4), name
+
+
 def test_tables_follow_the_restaurant_s_law():
     """Seating from table to table against seating customer by customer."""
     g = np.random.default_rng(0)

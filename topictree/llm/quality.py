@@ -1,7 +1,8 @@
 """Document quality by attention-based multiple-instance learning.
 
 A document is a bag of passages: its lines, cut further every ``PASSAGE`` words. Each passage is
-encoded by statistics of its characters and words and a learned layer; learned gated attention
+encoded by statistics of its characters and words, by its words themselves (their shares in ``WORD_CELLS``
+cells of their hashes) and a learned layer; learned gated attention
 (tanh times sigmoid) weighs the passages, and the weighted sum of their codes gives the
 document's score. Only documents carry labels; what each passage contributes is learned.
 
@@ -11,7 +12,9 @@ where they are scanned: no shuffle of texts.
 
 Defined results: a null or empty text is a bag of one empty passage. Rows without label or
 doc_id take no part in fitting but are scored; several labels of one document count as their
-mean. Without any labels all scores are 0.5. Extra columns are ignored.
+mean. Without any labels all scores are 0.5. Ties: a score of exactly ``cut`` is predicted 1; labelled
+documents with one hash are taken in the order of doc_id. Texts of any length are scored whole. Extra columns
+are ignored, whatever their names; null doc_ids stay null; rows that repeat give repeated rows; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -25,7 +28,10 @@ from topictree.llm import kernel
 
 PASSAGE = 64
 SIGNS = "!*#%&$|.,;:?\"'()-_/=@"
-N_FEATURES = 5 + len(SIGNS) + 7
+WORD_CELLS = 128
+CELL_SCALE = 4.0  # many weak features: each begins at a quarter of a statistic's scale
+N_STATISTICS = 5 + len(SIGNS) + 7
+N_FEATURES = N_STATISTICS + WORD_CELLS
 
 
 def _class_table() -> np.ndarray:
@@ -76,6 +82,8 @@ def passages(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     odd = ~((last >= 128) | ((last >= 65) & (last <= 90)) | ((last >= 97) & (last <= 122)) | (last == 46) | (last == 44))
     x[:, k + 5] = np.bincount(passage[odd], minlength=len(first)) / count
     x[:, k + 6] = np.log1p(count) / 4
+    cell = (w.hash >> kernel.U64(57)).astype(np.int64)  # 128 of them
+    x[:, N_STATISTICS:] = np.bincount(passage * WORD_CELLS + cell, minlength=len(first) * WORD_CELLS).reshape(-1, WORD_CELLS) / count[:, None]
     row = w.row[first]
     empty = np.setdiff1d(np.arange(len(texts)), row)
     if len(empty):
@@ -111,9 +119,29 @@ class AttentionBags:
         bag = np.add.reduceat(a[:, None] * h, first)
         return z, h, t, s, a, first, bag, _sigmoid(bag @ p["v"] + p["c"])
 
+    def gradient(self, x: np.ndarray, row: np.ndarray, y: np.ndarray) -> dict[str, np.ndarray]:
+        """Of the mean log loss by each parameter."""
+        p = self.p
+        z, h, t, s, a, first, bag, out = self.forward(x, row)
+        d = (out - y) / len(y)
+        db = d[:, None] * p["v"]
+        grad = {"v": bag.T @ d, "c": d.sum(keepdims=True)}
+        dh = a[:, None] * db[row]
+        da = (h * db[row]).sum(1)
+        de = a * (da - np.add.reduceat(a * da, first)[row])
+        grad["w"] = (t * s).T @ de
+        dts = de[:, None] * p["w"]
+        dt, ds = dts * s * (1 - t**2), dts * t * s * (1 - s)
+        grad["V"], grad["U"] = h.T @ dt, h.T @ ds
+        dh += dt @ p["V"].T + ds @ p["U"].T
+        dz = dh * (1 - h**2)
+        grad["W"], grad["b"] = z.T @ dz, dz.sum(0)
+        return grad
+
     def fit(self, x: np.ndarray, row: np.ndarray, y: np.ndarray, steps: int = 400, rate: float = 0.02, decay: float = 1e-4, bags: int = 256, seed: int = 5):
         """Rows are numbered from 0 and ordered; each step takes ``bags`` of them."""
         self.mean, self.sd = x.mean(0), x.std(0) + 1e-3
+        self.sd[N_STATISTICS:] *= CELL_SCALE
         p, m, v = self.p, {}, {}
         all_x, all_row, all_y, rng = x, row, y, np.random.default_rng(seed)
         edge = np.searchsorted(all_row, np.arange(len(all_y) + 1))
@@ -122,21 +150,7 @@ class AttentionBags:
             size = edge[some + 1] - edge[some]
             row = np.repeat(np.arange(len(some)), size)
             x, y = all_x[np.arange(len(row)) + np.repeat(edge[some] - np.cumsum(size) + size, size)], all_y[some]
-            z, h, t, s, a, first, bag, out = self.forward(x, row)
-            d = (out - y) / len(y)
-            db = d[:, None] * p["v"]
-            grad = {"v": bag.T @ d, "c": d.sum(keepdims=True)}
-            dh = a[:, None] * db[row]
-            da = (h * db[row]).sum(1)
-            de = a * (da - np.add.reduceat(a * da, first)[row])
-            grad["w"] = (t * s).T @ de
-            dts = de[:, None] * p["w"]
-            dt, ds = dts * s * (1 - t**2), dts * t * s * (1 - s)
-            grad["V"], grad["U"] = h.T @ dt, h.T @ ds
-            dh += dt @ p["V"].T + ds @ p["U"].T
-            dz = dh * (1 - h**2)
-            grad["W"], grad["b"] = z.T @ dz, dz.sum(0)
-            for n, g in grad.items():
+            for n, g in self.gradient(x, row, y).items():
                 g = g + decay * p[n]
                 m[n] = 0.9 * m.get(n, 0) + 0.1 * g
                 v[n] = 0.999 * v.get(n, 0) + 0.001 * g * g
