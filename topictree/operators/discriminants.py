@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from topictree.functions.columns import ROOT, parent_of
+from topictree.functions.columns import ROOT, fold_of, parent_of
 from topictree.operators.stats import children
 
 METHODS = ("scatter", "axis", "mi", "chi2", "freq", "random")
@@ -78,9 +78,18 @@ def ranked(scores: DataFrame, *, parts: int | None = None) -> DataFrame:
     return own.join(before, ["parent", "part"]).select("parent", "term", "fi", (F.col("r") + F.col("before")).cast("bigint").alias("rank"))
 
 
-def discriminants(freq: DataFrame, total: DataFrame, method: str = "scatter", **how) -> DataFrame:
+RANK_ROWS = 1_000_000  # scored terms that one task ranks
+
+
+def rank_parts(total: DataFrame, rows: int = RANK_ROWS) -> int | None:
+    """How many parts ``ranked`` needs for the terms of all parents; None where one window task a parent is enough."""
+    n = total.agg(F.max("lexicon")).first()[0] or 0
+    return None if n <= rows else 2 * -(-n // rows)
+
+
+def discriminants(freq: DataFrame, total: DataFrame, method: str = "scatter", *, parts: int | None = None, **how) -> DataFrame:
     """parent, term, fi, rank."""
-    return ranked(scored_terms(freq, total, method, **how))
+    return ranked(scored_terms(freq, total, method, **how), parts=parts)
 
 
 def take_features(scores: DataFrame, k) -> DataFrame:
@@ -98,18 +107,24 @@ def noise_terms(scores: DataFrame, k) -> DataFrame:
     return scores.join(kept, ["parent", "term"], "left_anti")
 
 
+def dealt_labels(labels: DataFrame, run: int) -> DataFrame:
+    """The documents with labels drawn anew, by hash, from the shares of the classes: no order over all documents."""
+    n = labels.groupBy("node").agg(F.count(F.lit(1)).alias("n"))  # one row a class
+    shares = n.agg(F.sort_array(F.collect_list(F.struct("node", "n"))).alias("all"), F.sum("n").alias("docs"))
+    upto = F.transform("all", lambda x, i: F.struct(x["node"].alias("node"), F.aggregate(F.slice("all", 1, i + 1), F.lit(0).cast("bigint"), lambda a, y: a + y["n"]).alias("upto")))
+    shares = shares.select(upto.alias("upto"), "docs")
+    place = fold_of(F.concat(F.lit(f"{run}-"), F.col("doc_id").cast("string")), 1 << 28) * F.col("docs")
+    first = F.filter("upto", lambda x: x["upto"] * (1 << 28) > F.col("place"))
+    return labels.select("doc_id").crossJoin(F.broadcast(shares)).withColumn("place", place).select("doc_id", F.element_at(first, 1)["node"].alias("node"))  # one row
+
+
 def permutation_floor(bags: DataFrame, labels: DataFrame, n: int = 3) -> DataFrame:
     """The largest score at the root under the true labels (run 0) and under labels dealt anew by hash."""
     from topictree.operators.stats import frequency, totals
 
     out = None
     for k in range(n + 1):
-        mixed = labels
-        if k:
-            order = lambda c, k=k: F.row_number().over(Window.orderBy(c))  # noqa: E731, B023  (labelled documents only)
-            a = labels.select("doc_id", order(F.xxhash64("doc_id")).alias("i"))
-            b = labels.select("node", order(F.xxhash64("doc_id", F.lit(k))).alias("i"))
-            mixed = a.join(b, "i").select("doc_id", "node")
+        mixed = dealt_labels(labels, k) if k else labels
         f = frequency(bags, mixed)
         top = scored_terms(f, totals(f, mixed), min_docs=5).where(F.col("parent") == ROOT).agg(F.max("fi").alias("top")).select(F.lit(k).alias("run"), "top")
         out = top if out is None else out.unionByName(top)

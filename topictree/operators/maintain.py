@@ -58,6 +58,20 @@ def regraft(freq: DataFrame, subtree: str, new_parent: str) -> DataFrame:
     return fold(out)
 
 
+def upsert(table: DataFrame, log: DataFrame) -> DataFrame:
+    """The table with a log's rows added by key: what an index would do in place, as a join; the same as append and fold."""
+    change = fold(log).select("node", "term", *[F.col(c).alias(f"d_{c}") for c in MEASURES])
+    rows = table.join(change, ["node", "term"], "full")
+    return rows.select("node", "term", *[(F.coalesce(c, F.lit(0)) + F.coalesce(f"d_{c}", F.lit(0))).alias(c) for c in MEASURES]).where("smc <> 0")
+
+
+def compaction(table: DataFrame, log: DataFrame) -> DataFrame:
+    """(logged, folded, ratio, appended, rewritten): rows before and after folding, and rows written by appending against upserting."""
+    count = lambda d, name: d.agg(F.count(F.lit(1)).alias(name))
+    one = count(table.select("node").unionByName(log.select("node")), "logged").crossJoin(count(fold(table.unionByName(log)), "folded")).crossJoin(count(log, "appended"))  # one row each
+    return one.select("logged", "folded", (F.col("folded") / F.col("logged")).alias("ratio"), "appended", F.col("folded").alias("rewritten"))
+
+
 @dataclass
 class CompactionPolicy:
     """Whether to fold the log now or train on: n log n sort costs against a bound on rows.
@@ -100,4 +114,4 @@ def common_ancestor(a: Column, b: Column) -> Column:
     return F.element_at(F.array_intersect(ancestors(a), ancestors(b)), -1)
 
 
-__all__ = ["CompactionPolicy", "common_ancestor", "fold", "ingest", "moved", "negative", "parent_of", "regraft", "relabel", "retract", "should_refresh"]
+__all__ = ["CompactionPolicy", "common_ancestor", "compaction", "fold", "ingest", "moved", "negative", "parent_of", "regraft", "relabel", "retract", "should_refresh", "upsert"]

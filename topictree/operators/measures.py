@@ -38,6 +38,22 @@ def precision_recall(ranked: DataFrame, truth: DataFrame, ks: list[int]) -> Data
     return out.withColumn("precision", F.col("hits") / F.col("returned")).withColumn("recall", F.col("hits") / F.col("true_labels"))
 
 
+def threshold_curve(scored: DataFrame, truth: DataFrame, thresholds: list[float]) -> DataFrame:
+    """(threshold, returned, hits, true_labels, precision, recall) when all classes of at least a probability are returned."""
+    all_true = truth.agg(F.count(F.lit(1)).alias("true_labels"))
+    rows = scored.select("doc_id", "node", F.round(F.exp("logp"), 9).alias("p")).join(truth.withColumn("hit", F.lit(1)), ["doc_id", "node"], "left")
+    at = rows.withColumn("threshold", F.explode(F.filter(F.array(*[F.lit(float(x)) for x in thresholds]), lambda x: x <= F.col("p"))))
+    out = at.groupBy("threshold").agg(F.count(F.lit(1)).alias("returned"), F.sum(F.coalesce("hit", F.lit(0))).alias("hits")).crossJoin(F.broadcast(all_true))  # one row
+    return out.withColumn("precision", F.col("hits") / F.col("returned")).withColumn("recall", F.col("hits") / F.col("true_labels"))
+
+
+def signature_quality(sigs: DataFrame, planted: list[str], docs: DataFrame) -> DataFrame:
+    """(node, docs, hit, share): documents of each node whose signature (doc_id, term) holds a planted word."""
+    hit = sigs.where(F.col("term").isin(planted)).select("doc_id").distinct().withColumn("hit", F.lit(1))
+    n = docs.join(hit, "doc_id", "left").groupBy("node").agg(F.count(F.lit(1)).alias("docs"), F.count("hit").alias("hit"))
+    return n.withColumn("share", F.col("hit") / F.col("docs"))
+
+
 def break_even(curve: DataFrame, key: str = "k") -> DataFrame:
     """Where precision and recall cross along the curve, by linear interpolation between neighbours."""
     w = Window.orderBy(key)  # one row a cutoff

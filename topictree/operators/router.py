@@ -13,7 +13,10 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from topictree.functions.columns import ROOT, ancestors, log_sum_exp, parent_of
-from topictree.operators.stats import children
+from topictree.operators.stats import children, prefix_sums
+
+
+GRID_NODES = 512  # documents are asked at each node of trees up to this size
 
 
 @dataclass
@@ -126,11 +129,14 @@ def best(scored: DataFrame, n: int = 1) -> DataFrame:
 def classify(bags: DataFrame, docs: DataFrame, model: Model, how: str = "best_leaf", *, beam: int = 2, min_prob: float = 0.0, tau: float = 0.5, depth: int = 16, layout: str = "grouped") -> DataFrame:
     """(doc_id, leaf, logp).
 
-    best_leaf: least-cost path over the whole tree. greedy: the best child at each level. beam: the
+    best_leaf: least-cost path over the whole tree; beyond ``GRID_NODES`` nodes it is found by best_first,
+    which opens few of them. greedy: the best child at each level. beam: the
     ``beam`` best nodes of each level and those above ``min_prob``. best_first: levels are
     searched only below nodes that still beat the best leaf found; the same answer as best_leaf.
     confident: greedy, but a document stays at a node where no child reaches ``tau``.
     """
+    if how == "best_leaf" and model.kids.count() > GRID_NODES:
+        how = "best_first"
     if how == "best_leaf":
         return best(leaf_scores(edges(bags, docs, model, layout=layout), model)).select("doc_id", "leaf", "logp")
     from topictree.session import written
@@ -176,11 +182,27 @@ def match_size(freq: DataFrame, scores: DataFrame, target: int) -> DataFrame:
     """(parent, k_star): the longest common prefix length whose models hold at most ``target`` cells."""
     cells = freq.where(F.col("node") != ROOT).withColumn("parent", parent_of(F.col("node"))).groupBy("parent", "term").agg(F.count(F.lit(1)).alias("cells"))
     by_rank = scores.join(cells, ["parent", "term"]).groupBy("rank").agg(F.sum("cells").alias("cells"))
-    upto = by_rank.withColumn("all", F.sum("cells").over(Window.orderBy("rank")))
+    upto = prefix_sums(by_rank, [], "rank", "cells", "all")
     k = upto.where(F.col("all") <= target).agg(F.coalesce(F.max("rank"), F.lit(0)).alias("k_star"))
     return scores.select("parent").distinct().crossJoin(F.broadcast(k))  # one row
 
 
+def budget_split(curve: DataFrame, freq: DataFrame, scores: DataFrame, budget: int, *, steps: int = 24) -> DataFrame:
+    """(parent, k_star, errors, cells): prefix lengths that share a budget of cells among the nodes.
+
+    Each node takes the k of least errors + price x cells; the price is the smallest of 2**-steps .. 1
+    (and 0) at which all nodes together keep within the budget. All prices are tried at once.
+    """
+    per = freq.where(F.col("node") != ROOT).withColumn("parent", parent_of(F.col("node"))).groupBy("parent", "term").agg(F.count(F.lit(1)).alias("cells"))
+    upto = prefix_sums(scores.join(per, ["parent", "term"]).select("parent", "rank", "cells"), ["parent"], "rank", "cells", "all")
+    at = curve.join(upto.select("parent", F.col("rank").alias("k"), F.col("all").alias("cells")), ["parent", "k"], "left").fillna(0, ["cells"])  # k = 0 has none
+    prices = F.array(F.lit(0.0), *[F.lit(2.0**-x) for x in range(steps, -1, -1)])
+    cost = F.col("errors") + F.col("price") * F.col("cells")
+    own = at.withColumn("price", F.explode(prices)).groupBy("price", "parent").agg(F.min_by(F.struct("k", "errors", "cells"), F.struct(cost, "k")).alias("b"))
+    fits = own.groupBy("price").agg(F.sum("b.cells").alias("all")).where(F.col("all") <= budget).agg(F.min("price").alias("price"))
+    return own.join(F.broadcast(fits), "price").select("parent", F.col("b.k").alias("k_star"), F.col("b.errors").alias("errors"), F.col("b.cells").alias("cells"))  # one row
+
+
 def log_likelihood(bags: DataFrame, freq: DataFrame, total: DataFrame, *, full: bool = False) -> DataFrame:
     """(doc_id, node, ll): ln Pr[document | node] under the count model, with the multinomial coefficient if ``full``."""
     from topictree.functions.udfs import log_factorial

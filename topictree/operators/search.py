@@ -63,6 +63,6 @@ def recommend(profile: DataFrame, n: int = 3) -> DataFrame:
     a, b = profile.select("user_id", F.col("node").alias("a"), F.col("weight").alias("wa")), profile.select("user_id", F.col("node").alias("b"), F.col("weight").alias("wb"))
     dot = a.join(b, "user_id").where("a <> b").groupBy("a", "b").agg(F.sum(F.col("wa") * F.col("wb")).alias("dot"))
     near = dot.join(norm.select(F.col("node").alias("a"), F.col("norm").alias("na")), "a").join(norm.select(F.col("node").alias("b"), F.col("norm").alias("nb")), "b").select("a", "b", (F.col("dot") / (F.col("na") * F.col("nb"))).alias("cosine"))
-    score = profile.select("user_id", F.col("node").alias("a"), "weight").join(F.broadcast(near), "a").groupBy("user_id", F.col("b").alias("node")).agg(F.round(F.sum(F.col("weight") * F.col("cosine")), 9).alias("score"))
+    score = profile.select("user_id", F.col("node").alias("a"), "weight").join(near, "a").groupBy("user_id", F.col("b").alias("node")).agg(F.round(F.sum(F.col("weight") * F.col("cosine")), 9).alias("score"))
     new = score.join(profile.select("user_id", "node"), ["user_id", "node"], "left_anti")
     return new.withColumn("pos", F.row_number().over(Window.partitionBy("user_id").orderBy(F.desc("score"), "node")).cast("bigint")).where(F.col("pos") <= n)

@@ -48,7 +48,7 @@ def signature_set(bags: DataFrame, sets: DataFrame, freq: DataFrame, total: Data
     """(set_id, node, pos, term, phi, theta, z) for sets (doc_id, set_id) of documents; most surprising first."""
     size = sets.groupBy("set_id").agg(F.count(F.lit(1)).alias("size"))
     hits = bags.join(sets, "doc_id").groupBy("set_id", "term").agg(F.count(F.lit(1)).alias("hits"))
-    rows = hits.join(F.broadcast(size), "set_id").join(_presence(freq, total, node).select("term", "theta"), "term").withColumn("phi", F.col("hits") / F.col("size"))
+    rows = hits.join(size, "set_id").join(_presence(freq, total, node).select("term", "theta"), "term").withColumn("phi", F.col("hits") / F.col("size"))
     rows = rows.withColumn("z", F.round((F.col("theta") - F.col("phi")) * F.sqrt("size") / F.sqrt(F.col("theta") * (1 - F.col("theta"))), 9))
     w = Window.partitionBy("set_id").orderBy("z", "term")
     out = rows.withColumn("pos", F.row_number().over(w).cast("bigint")).where(F.col("pos") <= n)
@@ -105,12 +105,12 @@ def contrast(bags: DataFrame, a: DataFrame, b: DataFrame, n: int = 10, **how) ->
 
 def lead_snippet(docs: DataFrame, words: int = 20) -> DataFrame:
     """The first words of each document: a summary that looks at no context."""
-    return docs.select("doc_id", F.array_join(F.slice(F.split(F.trim(F.regexp_replace("text", r"\s+", " ")), " "), 1, words), " ").alias("snippet"))
+    return docs.select("doc_id", F.array_join(F.slice(F.split(F.trim(F.regexp_replace("text", r"[\x20\x09-\x0D]+", " ")), " "), 1, words), " ").alias("snippet"))
 
 
 def dense_sentence(docs: DataFrame, query: list[str]) -> DataFrame:
     """The sentence of each document with the largest share of query words."""
     asked = F.array(*[F.lit(q.lower()) for q in query])
-    s = docs.select("doc_id", F.posexplode(F.split("text", r"(?<=[.!?])\s+")).alias("at", "sentence")).withColumn("words", F.regexp_extract_all(F.lower("sentence"), F.lit(r"\p{L}+"), F.lit(0)))
+    s = docs.select("doc_id", F.posexplode(F.split("text", r"(?<=[.!?])[\x20\x09-\x0D]+")).alias("at", "sentence")).withColumn("words", F.regexp_extract_all(F.lower("sentence"), F.lit(r"\p{L}+"), F.lit(0)))
     share = F.round(F.size(F.filter("words", lambda w: F.array_contains(asked, w))) / F.greatest(F.size("words"), F.lit(1)), 9)
     return s.withColumn("share", share).groupBy("doc_id").agg(F.max_by(F.struct("sentence", "share"), F.struct("share", -F.col("at"))).alias("b")).select("doc_id", "b.*")

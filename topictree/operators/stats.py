@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-import pandas as pd
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -46,15 +47,20 @@ def bag(docs: DataFrame, text: str = "text", *, strategy: str = "shuffle", trans
     strategy 'shuffle' groups (document, term) with partial sums; 'inline' counts inside each
     row in Arrow batches, which needs no exchange at all where a document is one row.
     """
-    rows = tokens(docs.select("doc_id", text), text, **how).select("doc_id", "terms")
+    rows = tokens(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text), text, **how).select("doc_id", "terms")
     if strategy == "inline":
 
         def count(batches):
             for b in batches:
-                one = pd.DataFrame({"doc_id": b["doc_id"].repeat(b["terms"].map(len)), "len": b["terms"].map(len).repeat(b["terms"].map(len)), "term": [t for ts in b["terms"] for t in ts]})
-                yield one.groupby(["doc_id", "len", "term"], sort=False).size().rename("n").reset_index()[["doc_id", "len", "term", "n"]]
-
-        out = rows.mapInPandas(count, "doc_id bigint, len bigint, term string, n bigint")
+                lists = b.column(1)
+                edge = lists.offsets.to_numpy()
+                term = lists.flatten().dictionary_encode()
+                row = np.repeat(np.arange(len(b)), np.diff(edge))
+                key, n = np.unique(row << 32 | term.indices.to_numpy(), return_counts=True)
+                at = pa.array(key >> 32)
+                yield pa.RecordBatch.from_arrays([b.column(0).take(at), pa.array(np.diff(edge)[key >> 32].astype(np.int64)), term.dictionary.take(pa.array(key & 0xFFFFFFFF)), pa.array(n.astype(np.int64))], ["doc_id", "len", "term", "n"])
+
+        out = rows.where(F.size("terms") > 0).mapInArrow(count, "doc_id bigint, len bigint, term string, n bigint")
     else:
         out = rows.select("doc_id", F.size("terms").cast("bigint").alias("len"), F.explode("terms").alias("term")).groupBy("doc_id", "len", "term").agg(F.count(F.lit(1)).alias("n"))
     n = clipped(F.col("n"), transform)
@@ -138,3 +144,14 @@ def check_limits(freq: DataFrame, labels: DataFrame) -> DataFrame:
 def children(total: DataFrame) -> DataFrame:
     """parent, node, docs, tokens, lexicon of every node below the root."""
     return total.where(F.col("node") != ROOT).withColumn("parent", parent_of(F.col("node")))
+
+
+def prefix_sums(rows: DataFrame, keys: list[str], order: str, value: str, out: str, *, block: int = 1 << 16) -> DataFrame:
+    """Running sums of ``value`` by the whole number ``order`` within ``keys``, over blocks of it: no key is one task."""
+    from pyspark.sql import Window
+
+    cut = rows.withColumn("block", F.floor(F.col(order) / block))
+    inside = F.sum(value).over(Window.partitionBy(*keys, "block").orderBy(order).rowsBetween(Window.unboundedPreceding, 0))
+    sums = cut.groupBy(*keys, "block").agg(F.sum(value).alias("held"))
+    before = F.sum("held").over(Window.partitionBy(*(keys or [F.lit(0)])).orderBy("block")) - F.col("held")  # a row for each block
+    return cut.withColumn("inside", inside).join(sums.withColumn("before", before).drop("held"), [*keys, "block"]).withColumn(out, F.col("inside") + F.col("before")).drop("block", "inside", "before")

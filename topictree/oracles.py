@@ -142,7 +142,6 @@ SELECT parent, k_star, errors, terms, round(k_star / terms, 6) AS share FROM pic
     "w_best_leaf": f"{RUN} SELECT doc_id, leaf, round(logp, 5) AS logp FROM best",
     "w_confusion_tree": f"{RUN} {CONFUSION}",
     "w_level_errors": f"{RUN} SELECT CASE WHEN string_split(truth, '/')[2] = string_split(judged, '/')[2] THEN 2 ELSE 1 END AS depth, count(*) AS docs FROM judged WHERE truth <> judged GROUP BY 1",
-    "w_first_label_recall": f"{RUN} SELECT 'micro_recall' AS name, round(avg(CASE WHEN string_split(truth, '/')[2] = string_split(judged, '/')[2] THEN 1.0 ELSE 0.0 END), 6) AS value, count(*) AS n FROM judged",
     "w_all_terms": recall_of("micro_recall", "name", k="TRUE"),
     "w_estimators": " UNION ALL ".join(recall_of(n, "model", **h) for n, h in (("laplace", {}), ("maximum_likelihood", {"alpha": 0.0}), ("additive_0.1", {"alpha": 0.1}), ("parent_lexicon", {"lexicon": "(SELECT any_value(t.lexicon) FROM totals t WHERE t.node = kids.parent)"}), ("uniform_prior", {"prior": "0.0"})))
     + f" UNION ALL {recall_of('feature_lexicon', 'model').replace('FROM kids LEFT JOIN fsize USING (parent)', 'FROM (SELECT kids.parent, kids.node, docs, coalesce(kept, 0) AS tokens, 0 AS lexicon FROM kids LEFT JOIN fmass USING (node)) kids LEFT JOIN fsize USING (parent)').replace('1.0 * (lexicon)', '1.0 * coalesce(features, 0)')}",
@@ -191,10 +190,133 @@ LEFT JOIN (SELECT doc_id, freq.node, sum(n * ln(1 + snc)) AS v FROM bag JOIN fre
     "w_profiles": f"{steps(f'hist AS ({ARRIVE})', PROFILE)} SELECT user_id, node, round(weight, 6) AS weight FROM prof",
     "w_profile_notify": f"{steps(f'arrive AS ({ARRIVE})', 'hist AS (SELECT * FROM arrive WHERE part <> 2)', PROFILE)} SELECT doc_id, prof.user_id, arg_max(node, (len(node), node)) AS node FROM (SELECT doc_id, {UP.format('leaf')} AS node FROM arrive WHERE part = 2) JOIN prof USING (node) WHERE weight >= 0.5 GROUP BY doc_id, prof.user_id",
     "w_bin_results": f"{RUN} SELECT node, count(*) AS docs FROM (SELECT {UP.format('leaf')} AS node FROM best JOIN tbag USING (doc_id) WHERE term = 'the') GROUP BY node",
-    "w_lead_snippet": r"SELECT doc_id, CAST(length(array_to_string(string_split(trim(regexp_replace(text, '\s+', ' ', 'g')), ' ')[1:10], ' ')) AS BIGINT) AS chars FROM documents",
     "w_topic_rollup": "SELECT lang, toxic, source, count(*) AS docs FROM (SELECT lang, CAST(toxic AS VARCHAR) AS toxic, source FROM documents JOIN labels USING (doc_id)) GROUP BY ROLLUP (lang, toxic, source)",
     "w_limits": f"{steps(corpus(), counters('TRUE'))} SELECT *, TRUE AS nodes_fit, TRUE AS terms_fit, TRUE AS docs_fit FROM (SELECT count(DISTINCT node) AS nodes, count(DISTINCT term) AS terms FROM freq) CROSS JOIN (SELECT count(DISTINCT doc_id) AS docs FROM docs)",
 }
 ORACLES["w_bag_inline"] = ORACLES["w_bag"]
 _cosine = ORACLES["w_cosine_scores"].rpartition("SELECT doc_id")[0]
 ORACLES["w_confusion_cosine"] = f"{_cosine}, judged AS (SELECT docs.doc_id, docs.node AS truth, j.node AS judged FROM docs LEFT JOIN (SELECT doc_id, node FROM (SELECT doc_id, node, row_number() OVER (PARTITION BY doc_id ORDER BY round(score, 9) DESC, node) AS r FROM cosine) WHERE r = 1) j USING (doc_id) WHERE part = 2) {CONFUSION}"
+
+
+# ---- trees of other labels, walks down the tree, presence model, resampling ----
+
+DEEP = "CASE WHEN toxic = 1 THEN '/toxic' ELSE '/civil' END || CASE WHEN quality = 1 THEN '/good' ELSE '/junk' END || '/' || lang"
+FLAT = "'/' || lang || CASE WHEN toxic = 1 THEN '+toxic' ELSE '+civil' END"
+FIRST = "CASE WHEN toxic = 1 THEN '/toxic' WHEN quality = 0 THEN '/junk' ELSE '/' || lang END"
+ROLES = "(SELECT conv_id * 10000 + turn AS doc_id, text, role FROM conversations)"
+NORMAL = "edges AS (SELECT doc_id, parent, child, s - m - ln(sum(exp(s - m)) OVER (PARTITION BY doc_id, parent)) AS logp FROM (SELECT *, max(s) OVER (PARTITION BY doc_id, parent) AS m FROM s))"
+PATH = CURVE.split(",\nconst AS")[0]
+TUNED = CURVE.replace("const AS", "cconst AS").replace("JOIN const", "JOIN cconst").replace("const.", "cconst.").replace("ccconst", "cconst")
+CUT_K = "rank <= (SELECT k_star FROM cut WHERE cut.parent = scores.parent)"
+DEEP_RUN = steps(corpus(node=DEEP), counters(), scores(), evidence(), LEAF)
+
+
+def presence(k: str = f"rank <= {K}", test: str = "part = 2") -> str:
+    """edges under the presence model: every kept term counts, there or not."""
+    return f"""feats AS (SELECT parent, term FROM scores WHERE {k}),
+theta AS (SELECT kids.parent, kids.node, feats.term, (1 + coalesce(cell.smc, 0)) / (2 + kids.docs) AS p FROM kids JOIN feats USING (parent) LEFT JOIN cell ON cell.node = kids.node AND cell.term = feats.term),
+absent AS (SELECT node, sum(ln(1 - p)) AS v FROM theta GROUP BY node),
+prior AS (SELECT parent, node, ln(docs / sum(docs) OVER (PARTITION BY parent)) AS lnprior FROM kids),
+test AS (SELECT doc_id FROM docs WHERE {test}),
+here AS (SELECT doc_id, theta.node, sum(ln(p) - ln(1 - p)) AS v FROM bag JOIN test USING (doc_id) JOIN theta USING (term) GROUP BY doc_id, theta.node),
+s AS (SELECT test.doc_id, prior.parent, prior.node AS child, lnprior + coalesce(absent.v, 0) + coalesce(here.v, 0) AS s FROM test CROSS JOIN prior LEFT JOIN absent ON absent.node = prior.node LEFT JOIN here ON here.doc_id = test.doc_id AND here.node = prior.node),
+{NORMAL}"""
+
+
+def grid_errors(k: int) -> str:
+    """Errors of the presence model with k terms a node on the held-out documents' own paths."""
+    return f"""SELECT parent, CAST({k} AS BIGINT) AS k, CAST(sum(wrong) AS BIGINT) AS errors, count(*) AS held_out FROM ({steps(corpus(), counters(), scores(), presence(f"rank <= {k}", "part = 1"), PATH)}
+SELECT doc_id, parent, CASE WHEN own IS NULL OR other > own + 1e-9 * greatest(abs(own), 1.0) THEN 1 ELSE 0 END AS wrong FROM (
+  SELECT path.doc_id, path.parent, max(CASE WHEN child = truth THEN logp END) AS own, max(CASE WHEN child <> truth THEN logp END) AS other FROM path LEFT JOIN edges ON edges.doc_id = path.doc_id AND edges.parent = path.parent GROUP BY path.doc_id, path.parent)) GROUP BY parent"""
+
+
+def walk(width: int, tau: float = 0.0) -> str:
+    """l1, l2, l3: the ``width`` best nodes of each level, with the node before; nodes under ``tau`` go no further."""
+    order = "row_number() OVER (PARTITION BY doc_id ORDER BY round(logp, 9) DESC, node) AS r"
+    out = f"l1 AS (SELECT * FROM (SELECT *, {order} FROM (SELECT doc_id, child AS node, logp, logp AS own, '/' AS was, 0.0 AS waslogp FROM edges WHERE parent = '/')) WHERE r <= {width})"
+    for k in (2, 3):
+        out += f""",
+l{k} AS (SELECT * FROM (SELECT *, {order} FROM (SELECT l.doc_id, e.child AS node, l.logp + e.logp AS logp, e.logp AS own, l.node AS was, l.logp AS waslogp FROM l{k - 1} l JOIN edges e ON e.doc_id = l.doc_id AND e.parent = l.node WHERE exp(l.own) >= {tau})) WHERE r <= {width})"""
+    return out
+
+
+def cv_curve(k: int) -> str:
+    part = FOLD.format("doc_id", 3) + " AS part"
+    own = f"CASE WHEN {FOLD.format('doc_id', 3)} = 2 THEN 2 WHEN {FOLD.format(chr(39) + 'cv-' + chr(39) + ' || doc_id', 3)} = {k} THEN 1 ELSE 0 END AS part"
+    return f"SELECT parent, g.k, arg_max(errors, curve.k) AS errors, max(held_out) AS held_out FROM ({steps(corpus().replace(part, own), counters(), scores(), CURVE)} SELECT * FROM curve) curve JOIN (SELECT unnest([0, 10, 50, 100, 500, 1000, 5000])::BIGINT AS k) g ON curve.k <= g.k GROUP BY parent, g.k"
+
+
+BY_RANK = "per AS (SELECT parent, term, count(*) AS c FROM cell GROUP BY parent, term)"
+TREE_CELLS = f"(SELECT count(*) FROM ({steps(corpus(), counters(), scores(), TUNED, evidence(k=CUT_K))} SELECT * FROM fcell))"
+STEM = "'^(.{3,}?)(?:ations|ingly|ation|ness|ings|edly|ing|ies|ed|es|ly|s)$'"
+HOST = "regexp_extract(url, '^[a-z]+://([^/?#:]+)', 1)"
+PLANTED = "('clown', 'disgusting', 'idiot', 'loser', 'moron', 'pathetic', 'scum', 'stupid', 'trash', 'worthless')"
+THETA = "SELECT doc_id, term, (1 + smc) / (2 + docs) AS theta FROM bag JOIN (SELECT doc_id, part FROM docs) d USING (doc_id) JOIN freq USING (term) JOIN (SELECT node, docs FROM totals) t USING (node) WHERE d.part = 2 AND node = '/'"
+
+ORACLES |= {
+    "w_deep_best_leaf": f"{DEEP_RUN} SELECT doc_id, leaf, round(logp, 5) AS logp FROM best",
+    "w_best_first": f"{DEEP_RUN} SELECT doc_id, leaf, round(logp, 5) AS logp FROM best",
+    "w_greedy": f"{DEEP_RUN}, {walk(1)} SELECT doc_id, node AS leaf, round(logp, 5) AS logp FROM l3",
+    "w_beam": f"{DEEP_RUN}, {walk(2)} SELECT doc_id, node AS leaf, round(logp, 5) AS logp FROM l3",
+    "w_confident": f"{DEEP_RUN}, {walk(1, 0.5)} SELECT doc_id, node AS leaf, round(logp, 5) AS logp FROM l3 WHERE exp(own) >= 0.5" + "".join(f" UNION ALL SELECT doc_id, was AS leaf, round(waslogp, 5) AS logp FROM l{k} WHERE exp(own) < 0.5" for k in (1, 2, 3)),
+    "w_model_choice": " UNION ALL ".join(
+        f"SELECT '{tree}' AS tree, '{kind}' AS model, * FROM ({steps(corpus(rows, node), counters(), scores(), how, LEAF)} SELECT {RECALL})"
+        for tree, rows, node in (("role", ROLES, "'/' || role"), ("tone", LABELLED, TONE)) for kind, how in (("count", evidence()), ("presence", presence()))),
+    "w_count_transforms": " UNION ALL ".join(
+        f"SELECT '{name}' AS model, * FROM ({steps(corpus().replace('count(*) AS n,', f'{n} AS n,'), counters(), scores(), evidence(), LEAF)} SELECT {RECALL})"
+        for name, n in (("clip_2", "least(count(*), 2)"), ("log2", "CAST(floor(log2(count(*))) + 1 AS BIGINT)"))),
+    "w_cutoff_presence": " UNION ALL ".join(f"SELECT * FROM ({grid_errors(k)})" for k in (10, 100, 1000)),
+    "w_cutoff_cv": f"SELECT parent, arg_min(k, (errors, k)) AS k_star, min(errors) AS errors FROM (SELECT parent, k, CAST(sum(errors) AS BIGINT) AS errors FROM ({' UNION ALL '.join(f'SELECT * FROM ({cv_curve(k)})' for k in range(3))}) GROUP BY parent, k) GROUP BY parent",
+    "w_cutoff_mdl": f"{steps(corpus(), counters(), scores(), CURVE)} SELECT parent, arg_min(k, (errors + k / 64, k)) AS k_star, arg_min(errors, (errors + k / 64, k)) AS errors FROM curve GROUP BY parent",
+    "w_budget_split": f"""{steps(corpus(), counters(), scores(), CURVE, BY_RANK)}, upto AS (SELECT parent, rank AS k, CAST(sum(c) OVER (PARTITION BY parent ORDER BY rank) AS BIGINT) AS cells FROM scores JOIN per USING (parent, term)),
+point AS (SELECT curve.parent, curve.k, errors, coalesce(cells, 0) AS cells, price FROM curve LEFT JOIN upto USING (parent, k) CROSS JOIN (SELECT 0.0::DOUBLE AS price UNION ALL SELECT 2.0::DOUBLE ^ -x FROM (SELECT unnest(range(0, 25)) AS x))),
+own AS (SELECT price, parent, arg_min((k, errors, cells), (errors + price * cells, k)) AS b FROM point GROUP BY price, parent)
+SELECT parent, b[1] AS k_star, b[2] AS errors, b[3] AS cells FROM own WHERE price = (SELECT min(price) FROM (SELECT price, sum(b[3]) AS c FROM own GROUP BY price) WHERE c <= 3000)""",
+    "w_flat_vs_tree_matched": f"""SELECT 'tree' AS model, * FROM ({steps(corpus(), counters(), scores(), TUNED, evidence(k=CUT_K), LEAF)} SELECT (SELECT count(*) FROM fcell) AS cells, {RECALL})
+UNION ALL SELECT 'flat' AS model, * FROM ({steps(corpus(node=FLAT), counters(), scores(), BY_RANK, f"fit AS (SELECT coalesce(max(rank), 0) AS k FROM (SELECT rank, sum(c) OVER (ORDER BY rank) AS a FROM (SELECT rank, sum(c) AS c FROM scores JOIN per USING (parent, term) GROUP BY rank)) WHERE a <= {TREE_CELLS})", evidence(k="rank <= (SELECT k FROM fit)"), LEAF)} SELECT (SELECT count(*) FROM fcell) AS cells, {RECALL})""",
+    "w_leave_one_out": f"""{BASE}, feats AS (SELECT term FROM scores WHERE rank <= {K} AND parent = '/'), own AS (SELECT doc_id, '/' || string_split(node, '/')[2] AS mine FROM docs WHERE part = 0), obag AS (SELECT bag.*, mine FROM bag JOIN own USING (doc_id)),
+size AS (SELECT doc_id, sum(n) AS size FROM obag GROUP BY doc_id), gone AS (SELECT doc_id, count(*) AS gone FROM obag JOIN freq ON freq.node = mine AND freq.term = obag.term WHERE smc = 1 GROUP BY doc_id), seen AS (SELECT doc_id, sum(n) AS seen FROM obag JOIN feats USING (term) GROUP BY doc_id),
+listed AS (SELECT doc_id, cell.node, sum(n * ln(1 + snc - CASE WHEN mine = cell.node THEN n ELSE 0 END)) AS v FROM obag JOIN feats USING (term) JOIN cell ON cell.parent = '/' AND cell.term = obag.term GROUP BY doc_id, cell.node),
+s AS (SELECT doc_id, '/' AS parent, node AS child, ln(docs - o) - coalesce(seen, 0) * ln(greatest(tokens - o * coalesce(size, 0) + lexicon - o * coalesce(gone, 0), 1)) + coalesce(v, 0) AS s
+  FROM (SELECT doc_id, kids.node, docs, tokens, lexicon, CASE WHEN mine = kids.node THEN 1 ELSE 0 END AS o FROM own CROSS JOIN kids WHERE parent = '/') g LEFT JOIN size USING (doc_id) LEFT JOIN gone USING (doc_id) LEFT JOIN seen USING (doc_id) LEFT JOIN listed USING (doc_id, node) WHERE docs - o > 0), {NORMAL}
+SELECT doc_id, child, round(logp, 5) AS logp FROM edges""",
+    "w_bias_variance": f"""WITH votes AS ({" UNION ALL ".join(f"SELECT * FROM ({steps(corpus(), counters(f'part = 0 AND {FOLD.format(chr(39) + f"r{k}-" + chr(39) + " || l.doc_id", 3)} > 0'), scores(), evidence(), LEAF)} SELECT doc_id, truth, judged FROM judged)" for k in range(3))}),
+most AS (SELECT doc_id, any_value(truth) AS truth, arg_max(judged, (v, judged)) AS m, max(v) AS v, sum(v) AS every FROM (SELECT doc_id, judged, any_value(truth) AS truth, count(*) AS v FROM votes GROUP BY doc_id, judged) GROUP BY doc_id)
+SELECT round(avg(CASE WHEN m <> truth THEN 1.0 ELSE 0.0 END), 6) AS bias, round(avg(1 - v / every), 6) AS variance, count(*) AS n FROM most""",
+    "w_permutation_floor": " UNION ALL ".join(
+        f"SELECT CAST({k} AS INTEGER) AS run, * FROM ({steps(corpus(), 'share AS (SELECT node, n, coalesce(sum(n) OVER (ORDER BY node ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS lo, sum(n) OVER () AS every FROM (SELECT node, count(*) AS n FROM docs GROUP BY node))', counters('TRUE', 'SELECT doc_id, node FROM docs' if not k else f'SELECT d.doc_id, share.node FROM (SELECT doc_id, {FOLD.format(chr(39) + f"{k}-" + chr(39) + " || doc_id", 1 << 28)} AS u FROM docs) d JOIN share ON u * every >= lo * {1 << 28} AND u * every < (lo + n) * {1 << 28}'), scores(5))} SELECT round(max(fi), 6) AS top FROM scored WHERE parent = '/')"
+        for k in range(4)),
+    "w_stemmed_bigrams": f"""SELECT node, count(*) AS n, count(DISTINCT term) AS kinds FROM (SELECT node, unnest(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1])) AS term FROM (
+  SELECT {TONE} AS node, list_transform(list_filter(regexp_extract_all(lower(coalesce(text, '')), '\\p{{L}}+'), lambda x: x NOT IN ('the', 'der', 'de', 'la')), lambda x: regexp_replace(x, {STEM}, '\\1')) AS w FROM {LABELLED})) GROUP BY node""",
+    "w_probes": f"""{steps(corpus(), counters(), scores(), evidence())}, n AS (SELECT count(*) AS n FROM tbag), p AS (SELECT count(*) AS p, CAST(sum(k) AS BIGINT) AS k FROM (SELECT parent, count(DISTINCT node) AS k FROM fcell GROUP BY parent))
+SELECT 'grouped' AS layout, n * p AS probes, (SELECT count(*) FROM tbag JOIN (SELECT DISTINCT parent, term FROM fcell) USING (term)) AS found FROM n, p UNION ALL SELECT 'per_child', n * k, (SELECT count(*) FROM tbag JOIN fcell USING (term)) FROM n, p""",
+    "w_recommend": f"""{steps(f'hist AS ({ARRIVE})', PROFILE)}, near AS (SELECT a, b, dot / (na.v * nb.v) AS cosine FROM (SELECT x.node AS a, y.node AS b, sum(x.weight * y.weight) AS dot FROM prof x JOIN prof y USING (user_id) WHERE x.node <> y.node GROUP BY 1, 2)
+  JOIN (SELECT node AS a, sqrt(sum(weight * weight)) AS v FROM prof GROUP BY node) na USING (a) JOIN (SELECT node AS b, sqrt(sum(weight * weight)) AS v FROM prof GROUP BY node) nb USING (b)),
+score AS (SELECT user_id, b AS node, round(sum(weight * cosine), 9) AS score FROM prof JOIN near ON near.a = prof.node GROUP BY user_id, b)
+SELECT user_id, node, round(score, 6) AS score, pos FROM (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY score DESC, node) AS pos FROM score ANTI JOIN prof USING (user_id, node)) WHERE pos <= 3""",
+    "w_dense_sentence": r"""SELECT doc_id, arg_max(sentence, (share, -k)) AS sentence, round(max(share), 6) AS share FROM (SELECT doc_id, k, sentence, round(len(list_filter(w, lambda x: x IN ('the', 'and'))) / greatest(len(w), 1), 9) AS share FROM (
+  SELECT doc_id, k, sentence, regexp_extract_all(lower(sentence), '\p{L}+') AS w FROM (SELECT doc_id, unnest(s) AS sentence, unnest(range(len(s))) AS k FROM (SELECT doc_id, string_split(regexp_replace(text, '([.!?])[\x20\x09-\x0D]+', '\1' || chr(1), 'g'), chr(1)) AS s FROM documents WHERE text IS NOT NULL)))) GROUP BY doc_id""",
+    "w_lead_snippet": r"SELECT doc_id, array_to_string(string_split(trim(regexp_replace(text, '[\x20\x09-\x0D]+', ' ', 'g')), ' ')[1:10], ' ') AS snippet FROM documents",
+    "w_signature_set_pvalues": ORACLES["w_signature_set"].replace("round(z, 4) AS z FROM", "round(z, 4) AS z, round(least(1.0, list_sum(list_transform(range(hits, size + 1), lambda i: exp(lgamma(size + 1) - lgamma(i + 1) - lgamma(size - i + 1) + i * ln(theta) + (size - i) * ln(1 - theta))))), 9) AS p FROM", 1).replace("SELECT set_id, term, phi, theta, round((theta", "SELECT set_id, term, hits, size, phi, theta, round((theta").replace("SELECT set_id, term, hits / size AS phi, size,", "SELECT set_id, term, hits, hits / size AS phi, size,"),
+    "w_signature_quality": f"""{steps(corpus(), counters(), scores())}, sig AS (SELECT doc_id, term, row_number() OVER (PARTITION BY doc_id ORDER BY round(theta, 9), term) AS pos FROM ({THETA}) WHERE term NOT IN (SELECT term FROM scores WHERE parent = '/en' AND rank > 200)),
+hit AS (SELECT DISTINCT doc_id FROM sig WHERE pos <= 20 AND term IN {PLANTED}) SELECT node, count(*) AS docs, count(hit.doc_id) AS hit, round(count(hit.doc_id) / count(*), 6) AS share FROM docs LEFT JOIN hit USING (doc_id) WHERE part = 2 GROUP BY node""",
+    "w_signature_index": f"{steps(corpus(), counters())} SELECT '/' AS node, term, count(*) AS docs FROM (SELECT term, row_number() OVER (PARTITION BY doc_id ORDER BY round(theta, 9), term) AS pos FROM ({THETA})) WHERE pos <= 5 GROUP BY term",
+    "w_break_even_threshold": f"""{MULTI}, point AS (SELECT doc_id, child AS node, round(exp(logp), 9) AS p, threshold FROM edges JOIN (SELECT unnest([0.05, 0.1, 0.2, 0.3, 0.5, 0.7, 0.9]::DOUBLE[]) AS threshold) ON round(exp(logp), 9) >= threshold)
+SELECT threshold, returned, hits, true_labels, round(hits / returned, 6) AS precision, round(hits / true_labels, 6) AS recall FROM (SELECT threshold, count(*) AS returned, count(truth.node) AS hits, (SELECT count(*) FROM truth) AS true_labels FROM point LEFT JOIN truth ON truth.doc_id = point.doc_id AND truth.node = point.node GROUP BY threshold)""",
+    "w_first_label_recall": f"SELECT 'micro_recall' AS name, * FROM ({steps(corpus(node=FIRST), counters(), scores(), evidence(), LEAF)} SELECT {RECALL})",
+    "w_classify_freq": f"SELECT 'micro_recall' AS name, * FROM ({steps(corpus(), counters(), scores(fi='SELECT parent, term, CAST(sum(snc) AS DOUBLE) AS fi FROM cell GROUP BY parent, term'), evidence(), LEAF)} SELECT {RECALL})",
+    "w_classify_mi": f"SELECT 'micro_recall' AS name, * FROM ({steps(corpus(), counters(), scores(fi=MI), evidence(), LEAF)} SELECT {RECALL})",
+    "w_classify_chi2": f"SELECT 'micro_recall' AS name, * FROM ({steps(corpus(), counters(), scores(fi=CHI2), evidence(), LEAF)} SELECT {RECALL})",
+    "w_stop_list": recall_of("micro_recall", "name", k="term NOT IN (SELECT term FROM (SELECT term, row_number() OVER (ORDER BY snc DESC, term) AS r FROM freq WHERE node = '/') WHERE r <= 50)"),
+    "w_min_docs": f"{steps(corpus(), counters().replace('GROUP BY node, term),', 'GROUP BY node, term HAVING count(*) >= 3),'))} SELECT * FROM totals",
+    "w_compaction": f"""{steps(corpus(), counters('part IN (0, 1)'))}, one AS (SELECT (SELECT count(*) FROM (SELECT DISTINCT up.node, term FROM bag JOIN up USING (doc_id) JOIN (SELECT doc_id, part FROM docs) d USING (doc_id) WHERE part = 0)) AS a, (SELECT count(*) FROM (SELECT DISTINCT up.node, term FROM bag JOIN up USING (doc_id) JOIN (SELECT doc_id, part FROM docs) d USING (doc_id) WHERE part = 1)) AS b, (SELECT count(*) FROM freq) AS c)
+SELECT a + b AS logged, c AS folded, round(c / (a + b), 6) AS ratio, b AS appended, c AS rewritten FROM one""",
+    "w_upsert": ORACLES["w_ingest_then_fold"],
+    "w_model_store": f"{BASE} SELECT parent, term, node AS child, smc, snc FROM cell JOIN scores USING (parent, term) WHERE rank <= {K} AND parent = '/en'",
+    "w_link_terms": r"""SELECT doc_id, term, count(*) AS n FROM (SELECT doc_id, unnest(regexp_extract_all(lower(href), '\p{L}+')) AS term FROM (SELECT page_id AS doc_id, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS href FROM pages)) GROUP BY doc_id, term""",
+    "w_web_domains": f"""{steps(corpus(PAGES.replace('SELECT page_id, html,', 'SELECT page_id, url, html,'), f"'/' || regexp_extract({HOST}, '([^.]*)$', 1) || '/' || {HOST}", key='page_id'), counters('TRUE'))} SELECT * FROM totals""",
+    "w_contrast_brands": digest("SELECT CAST(p_partkey AS BIGINT) AS doc_id, CASE p_brand WHEN 'Brand#11' THEN 'a' ELSE 'b' END AS set_id FROM part WHERE p_brand IN ('Brand#11', 'Brand#12')", 10, corpus("(SELECT CAST(p_partkey AS BIGINT) AS p, p_name FROM part)", "'/'", key="p", text="p_name")),
+    "w_topic_sessions": f"""WITH up AS (SELECT ts, {UP.format('leaf')} AS node FROM ({ARRIVE})), cut AS (SELECT ts, node, CASE WHEN ts - lag(ts) OVER (PARTITION BY node ORDER BY ts) <= INTERVAL 1 HOUR THEN 0 ELSE 1 END AS new FROM up),
+run AS (SELECT ts, node, sum(new) OVER (PARTITION BY node ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM cut) SELECT min(ts) AS start, node, count(*) AS docs FROM run GROUP BY node, g""",
+    "w_rolling_error": f"{RUN} SELECT '/' || string_split(truth, '/')[2] AS parent, count(*) AS seen, round(avg(CASE WHEN truth <> judged THEN 1.0 ELSE 0.0 END), 6) AS error FROM judged GROUP BY 1",
+}

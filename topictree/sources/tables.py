@@ -60,10 +60,13 @@ def role_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return corpus(turns, F.concat(F.lit("/"), "role"))
 
 
+def _untagged(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return table(spark, sf_dir, "pages").withColumn("text", F.regexp_replace(F.regexp_replace("html", r"(?s)<(script|style)[^>]*>.*?</(script|style)>", " "), r"(?s)<[^>]*>", " "))
+
+
 def page_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pages without tags under the language that their markup states."""
-    pages = table(spark, sf_dir, "pages").withColumn("text", F.regexp_replace(F.regexp_replace("html", r"(?s)<(script|style)[^>]*>.*?</(script|style)>", " "), r"(?s)<[^>]*>", " "))
-    return corpus(pages, F.concat(F.lit("/"), F.regexp_extract("html", r'<html lang="(\w+)"', 1)), key="page_id")
+    return corpus(_untagged(spark, sf_dir), F.concat(F.lit("/"), F.regexp_extract("html", r'<html lang="(\w+)"', 1)), key="page_id")
 
 
 def order_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -82,6 +85,17 @@ def many_labels(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]
     return corpus(rows, F.lit("/")).drop("node"), labels
 
 
+def first_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents with the first of their labels alone: toxic, else junk, else the language."""
+    return corpus(_labelled(spark, sf_dir), F.when(F.col("toxic") == 1, "/toxic").when(F.col("quality") == 0, "/junk").otherwise(F.concat(F.lit("/"), "lang")))
+
+
+def domain_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pages without tags under the top domain and host of their address."""
+    host = F.regexp_extract("url", r"^[a-z]+://([^/?#:]+)", 1)
+    return corpus(_untagged(spark, sf_dir), F.concat(F.lit("/"), F.regexp_extract(host, r"([^.]*)$", 1), F.lit("/"), host), key="page_id")
+
+
 def link_terms(pages: DataFrame) -> DataFrame:
     """(doc_id, term): hosts and path words of each page's links, to be added to its bag."""
     links = pages.select(F.col("page_id").alias("doc_id"), F.explode(F.regexp_extract_all("html", F.lit(r'href="([^"]*)"'), F.lit(1))).alias("href"))

@@ -27,9 +27,9 @@ def file_stream(spark: SparkSession, path: str, schema, *, kind: str = "parquet"
     return spark.readStream.schema(schema).format(kind).option("maxFilesPerTrigger", files_per_batch).load(as_pattern(path))
 
 
-def run(stream: DataFrame, each, checkpoint: str | None = None) -> None:
+def run(stream: DataFrame, each, checkpoint: str | None = None, mode: str = "append") -> None:
     """All that is available now, batch by batch."""
-    stream.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint or shared_path(stream.sparkSession, "stream")).trigger(availableNow=True).start().awaitTermination()
+    stream.writeStream.outputMode(mode).foreachBatch(each).option("checkpointLocation", checkpoint or shared_path(stream.sparkSession, "stream")).trigger(availableNow=True).start().awaitTermination()
 
 
 def route_stream(stream: DataFrame, model: Model, out: str, **how) -> DataFrame:

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from topictree.baselines.cosine import cosine_classify, cosine_scores
-from topictree.functions.columns import ROOT, fold_of
+from topictree.functions.columns import ROOT, fold_of, stemmed
 from topictree.operators import cutoff, maintain, measures, router, search, signatures, stats
 from topictree.operators.discriminants import noise_terms, permutation_floor, take_features
 from topictree.oracles import ORACLES  # noqa: F401  (read by the driver's entry)
@@ -15,6 +15,7 @@ from topictree.session import shared_path, written
 from topictree.sources import tables
 
 K = 100  # terms a node where a workload fixes them
+PLANTED = ["clown", "disgusting", "idiot", "loser", "moron", "pathetic", "scum", "stupid", "trash", "worthless"]  # fixed values: words of the given tables
 R = 6  # digits of printed numbers
 
 
@@ -36,8 +37,8 @@ def w_doc_length(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def w_stemmed_bigrams(spark: SparkSession, sf: str) -> DataFrame:
-    """Words and pairs without a stop list's words, by topic: phrases are terms like others."""
-    rows = stats.tokens(tables.tone_tree(spark, sf), stop=["the", "der", "de", "la"], ngrams=2)
+    """Pairs of stems without a stop list's words, by topic: phrases are terms like others."""
+    rows = stats.tokens(tables.tone_tree(spark, sf), stop=["the", "der", "de", "la"], stemmer=stemmed, ngrams=2)
     return rows.select("node", F.explode("terms").alias("term")).where(F.col("term").contains(" ")).groupBy("node").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("term").alias("kinds"))
 
 
@@ -216,12 +217,23 @@ def w_latent_gaussian(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def w_model_choice(spark: SparkSession, sf: str) -> DataFrame:
-    """Count against presence model on turns by role, same terms."""
-    t = train(tables.role_tree(spark, sf))
+    """Count against presence model on turns by role and on the tone tree, same terms."""
     out = None
-    for kind in ("count", "presence"):
-        m = t.model(take_features(t.scores, K), kind=kind)
-        one = measures.micro_recall(_judged(t, router.classify(t.part_bags(2), t.labels(2), m))).select(F.lit(kind).alias("model"), _r("value"), "n")
+    for tree, corpus in (("role", tables.role_tree), ("tone", tables.tone_tree)):
+        t = train(corpus(spark, sf))
+        for kind in ("count", "presence"):
+            m = t.model(take_features(t.scores, K), kind=kind)
+            one = measures.micro_recall(_judged(t, router.classify(t.part_bags(2), t.labels(2), m))).select(F.lit(tree).alias("tree"), F.lit(kind).alias("model"), _r("value"), "n")
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+def w_count_transforms(spark: SparkSession, sf: str) -> DataFrame:
+    """Models between counts and presence: counts clipped at two, and by powers of two."""
+    out = None
+    for name, how in (("clip_2", ("clip", 2)), ("log2", ("log2",))):
+        t = train(tables.tone_tree(spark, sf), transform=how)
+        one = measures.micro_recall(_judged(t, router.classify(t.part_bags(2), t.labels(2), t.model(take_features(t.scores, K))))).select(F.lit(name).alias("model"), _r("value"), "n")
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -273,12 +285,21 @@ def w_break_even(spark: SparkSession, sf: str) -> DataFrame:
     return measures.break_even(measures.precision_recall(ranked, truth, [1, 2, 3, 4, 5, 6])).select("name", _r("value"))
 
 
+def w_break_even_threshold(spark: SparkSession, sf: str) -> DataFrame:
+    """Precision and recall along a probability threshold instead of a number of classes."""
+    docs, labels = tables.many_labels(spark, sf)
+    labels = written(labels, "many-labels")
+    t = train(docs, labels=labels, many=True)
+    m = t.model(take_features(t.scores, K))
+    test = t.corpus.where("part = 2").select("doc_id")
+    scored = router.leaf_scores(router.edges(t.part_bags(2), test, m), m).withColumnRenamed("leaf", "node")
+    return measures.threshold_curve(scored, labels.join(test, "doc_id", "left_semi"), [0.05, 0.1, 0.2, 0.3, 0.5, 0.7, 0.9]).select("threshold", "returned", "hits", "true_labels", _r("precision"), _r("recall"))
+
+
 def w_first_label_recall(spark: SparkSession, sf: str) -> DataFrame:
-    """Recall when each document has its first label alone."""
-    t, _, routed = _routed(spark, sf)
-    first = lambda c: F.concat(F.lit("/"), F.element_at(F.split(c, "/"), 2))
-    j = _judged(t, routed)
-    return measures.micro_recall(j.select(first(F.col("truth")).alias("truth"), first(F.col("judged")).alias("judged"))).select("name", _r("value"), "n")
+    """Single-label classification of many-labelled documents: each has its first label (toxic, junk, language) alone."""
+    t, _, routed = _routed(spark, sf, corpus=tables.first_labels)
+    return measures.micro_recall(_judged(t, routed)).select("name", _r("value"), "n")
 
 
 def w_signature_doc(spark: SparkSession, sf: str) -> DataFrame:
@@ -306,7 +327,23 @@ def w_signature_set_pvalues(spark: SparkSession, sf: str) -> DataFrame:
     """Set signatures with the exact binomial tail."""
     t = train(tables.tone_tree(spark, sf))
     sets = t.labels(2).select("doc_id", F.col("node").alias("set_id"))
-    return signatures.signature_set(t.part_bags(2), sets, t.freq, t.total, ROOT, 10, pvalue="exact")
+    return signatures.signature_set(t.part_bags(2), sets, t.freq, t.total, ROOT, 10, pvalue="exact").select("set_id", "node", "pos", "term", _r("phi"), _r("theta"), _r("z", 4), _r("p", 9))
+
+
+def w_signature_quality(spark: SparkSession, sf: str) -> DataFrame:
+    """Documents whose signature holds one of the words that make the tables' documents toxic, by topic."""
+    t = train(tables.tone_tree(spark, sf))
+    noise = noise_terms(t.scores, 200).where(F.col("parent") == "/en").select("term")
+    sigs = signatures.signature(t.part_bags(2), t.freq, t.total, ROOT, 20, drop=noise)
+    return measures.signature_quality(sigs, PLANTED, t.labels(2)).select("node", "docs", "hit", _r("share"))
+
+
+def w_signature_index(spark: SparkSession, sf: str) -> DataFrame:
+    """Documents by signature term, read back from the index."""
+    t = train(tables.tone_tree(spark, sf))
+    path = shared_path(spark, "signatures")
+    signatures.signature_index(signatures.signature(t.part_bags(2), t.freq, t.total, ROOT, 5), path)
+    return spark.read.parquet(path).groupBy("node", "term").agg(F.count(F.lit(1)).alias("docs"))
 
 
 def w_cluster_digest(spark: SparkSession, sf: str) -> DataFrame:
@@ -406,12 +443,12 @@ def w_order_baskets(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def w_fisher_direction(spark: SparkSession, sf: str) -> DataFrame:
-    """Accuracy of the dense two-class direction on its own vectors."""
+    """Accuracy of the dense two-class direction on vectors that it wasn't made from."""
     from topictree.baselines.fisher import fisher_direction, project
 
-    v = tables.table(spark, sf, "embeddings")
-    alpha, cut = fisher_direction(v, "embedding", "label", 0, 1)
-    p = project(v.where("label in (0, 1)"), "embedding", alpha)
+    v = tables.table(spark, sf, "embeddings").withColumn("part", fold_of(F.col("vec_id"), 3))
+    alpha, cut = fisher_direction(v.where("part < 2"), "embedding", "label", 0, 1)
+    p = project(v.where("label in (0, 1) and part = 2"), "embedding", alpha)
     return p.agg(F.avg(((F.col("projection") > cut) == (F.col("label") == 0)).cast("double")).alias("value"), F.count(F.lit(1)).alias("n"))
 
 
@@ -440,7 +477,7 @@ def w_probes(spark: SparkSession, sf: str) -> DataFrame:
 
 def w_permutation_floor(spark: SparkSession, sf: str) -> DataFrame:
     c = tables.tone_tree(spark, sf)
-    return permutation_floor(written(stats.bag(c), "bags"), written(c.select("doc_id", "node"), "labels"))
+    return permutation_floor(written(stats.bag(c), "bags"), written(c.select("doc_id", "node"), "labels")).select("run", _r("top"))
 
 
 def w_bias_variance(spark: SparkSession, sf: str) -> DataFrame:
@@ -453,7 +490,113 @@ def w_bias_variance(spark: SparkSession, sf: str) -> DataFrame:
         freq = written(stats.frequency(t.part_bags(0), some), "resampled")
         total = stats.totals(freq, some)
         runs.append(written(router.classify(t.part_bags(2), t.labels(2), router.node_models(freq, total, take_features(discriminants(freq, total), K))), "run"))
-    return measures.bias_variance(runs, t.labels(2).select("doc_id", F.col("node").alias("truth")))
+    return measures.bias_variance(runs, t.labels(2).select("doc_id", F.col("node").alias("truth"))).select(_r("bias"), _r("variance"), "n")
+
+
+def w_cutoff_cv(spark: SparkSession, sf: str) -> DataFrame:
+    """Cutoffs by cross-validation: errors at each length summed over three folds, and the best length."""
+    from topictree.plans.training import cross_validated
+
+    return cutoff.best_cutoff(cross_validated(tables.tone_tree(spark, sf).where("part < 2"), [0, 10, 50, 100, 500, 1000, 5000]))
+
+
+def w_cutoff_mdl(spark: SparkSession, sf: str) -> DataFrame:
+    """Cutoffs when each kept term costs a sixty-fourth of an error."""
+    return cutoff.best_cutoff(_curve(spark, sf)[1], rule="mdl", penalty=1 / 64)
+
+
+def w_budget_split(spark: SparkSession, sf: str) -> DataFrame:
+    """A budget of 3,000 stored cells shared among the tree's nodes."""
+    t, curve = _curve(spark, sf)
+    return router.budget_split(curve, t.freq, t.scores, 3000)
+
+
+def w_min_docs(spark: SparkSession, sf: str) -> DataFrame:
+    """Terms that are left at each node when those of fewer than three documents are dropped early."""
+    t = train(tables.tone_tree(spark, sf))
+    few = t.labels(0)
+    return stats.totals(stats.frequency(t.part_bags(0), few, min_docs=3), few)
+
+
+def w_compaction(spark: SparkSession, sf: str) -> DataFrame:
+    """Rows logged and left after folding; rows written by appending against upserting by key."""
+    t = train(tables.tone_tree(spark, sf))
+    return maintain.compaction(t.freq, maintain.ingest(t.part_bags(1), t.labels(1))).select("logged", "folded", _r("ratio"), "appended", "rewritten")
+
+
+def w_upsert(spark: SparkSession, sf: str) -> DataFrame:
+    """Counters of parts 0 and 1 by upserting part 1 into the table of part 0."""
+    t = train(tables.tone_tree(spark, sf))
+    return maintain.upsert(t.freq, maintain.ingest(t.part_bags(1), t.labels(1))).select("node", "term", "smc", "snc", _r("sf1", 9), _r("sf2", 9))
+
+
+def w_model_store(spark: SparkSession, sf: str) -> DataFrame:
+    """One node's model read back from the store alone."""
+    t = train(tables.tone_tree(spark, sf))
+    path = shared_path(spark, "model")
+    tables.save_model(t.model(take_features(t.scores, K)).records, path)
+    flat = tables.load_model(spark, path, ["/en"]).select("parent", "term", F.explode("kids").alias("x"))
+    return flat.select("parent", "term", F.col("x.child").alias("child"), F.col("x.smc").alias("smc"), F.col("x.snc").alias("snc"))
+
+
+def w_link_terms(spark: SparkSession, sf: str) -> DataFrame:
+    """Words of each page's links."""
+    return tables.link_terms(tables.table(spark, sf, "pages")).groupBy("doc_id", "term").agg(F.count(F.lit(1)).alias("n"))
+
+
+def w_web_domains(spark: SparkSession, sf: str) -> DataFrame:
+    """Totals of the pages' tree by top domain and host."""
+    c = written(tables.domain_tree(spark, sf), "domains")
+    labels = c.select("doc_id", "node")
+    return stats.totals(stats.frequency(stats.bag(c), labels), labels)
+
+
+def w_contrast_brands(spark: SparkSession, sf: str) -> DataFrame:
+    """Two owners' parts by the words of their names."""
+    parts = tables.table(spark, sf, "part").select(F.col("p_partkey").cast("bigint").alias("doc_id"), F.col("p_name").alias("text"), "p_brand")
+    brand = lambda b: parts.where(F.col("p_brand") == b).select("doc_id")
+    return signatures.contrast(written(stats.bag(parts), "bags"), brand("Brand#11"), brand("Brand#12"), 10).select("set_id", "pos", "term", _r("fi"))
+
+
+def w_stop_list(spark: SparkSession, sf: str) -> DataFrame:
+    """Recall with one stop list for all topics: the root's 50 most frequent words left out, no other selection."""
+    t = train(tables.tone_tree(spark, sf))
+    common = t.freq.where(F.col("node") == ROOT).orderBy(F.desc("snc"), "term").limit(50).select("term")
+    m = t.model(t.scores.join(F.broadcast(common), "term", "left_anti"))  # 50 words
+    return measures.micro_recall(_judged(t, router.classify(t.part_bags(2), t.labels(2), m))).select("name", _r("value"), "n")
+
+
+def _classify_by(method: str):
+    def query(spark: SparkSession, sf: str) -> DataFrame:
+        t = train(tables.tone_tree(spark, sf), method=method)
+        return measures.micro_recall(_judged(t, router.classify(t.part_bags(2), t.labels(2), t.model(take_features(t.scores, K))))).select("name", _r("value"), "n")
+
+    query.__doc__ = f"Recall with the first terms by the criterion {method}."
+    return query
+
+
+def w_truncated_svd(spark: SparkSession, sf: str) -> DataFrame:
+    """Recall of Gaussians in the leading singular directions of the term-document matrix."""
+    from topictree.baselines.latent import svd_gaussian
+
+    t = train(tables.tone_tree(spark, sf))
+    return measures.micro_recall(_judged(t, svd_gaussian(t.part_bags(0), t.labels(0), t.part_bags(2))))
+
+
+def w_time_per_doc(spark: SparkSession, sf: str) -> DataFrame:
+    """Milliseconds a test document by the tree and by the flat classifier of as many cells; measured, so no two runs agree."""
+    c = written(tables.tone_tree(spark, sf), "tone")
+    t, m, _ = _tuned(spark, sf, c)
+    cells = router.model_size(m).agg(F.sum("cells")).first()[0] or 0
+    f = train(router.flatten(c))
+    fm = f.model(take_features(f.scores, router.match_size(f.freq, f.scores, int(cells))))
+    rows = []
+    for name, x, model in (("tree", t, m), ("flat", f, fm)):
+        kept = router.Model(written(model.records, "records"), written(model.kids, "kids"), model.kind)
+        docs, n = x.labels(2), x.labels(2).count()
+        size = kept.records.agg(F.sum(F.size("kids"))).first()[0] or 0
+        rows.append((name, int(size), n, 1000 * measures.timed(router.classify(x.part_bags(2), docs, kept)) / max(n, 1)))
+    return spark.createDataFrame(rows, "model string, cells bigint, docs bigint, ms_per_doc double")
 
 
 def w_limits(spark: SparkSession, sf: str) -> DataFrame:
@@ -462,11 +605,11 @@ def w_limits(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def w_dense_sentence(spark: SparkSession, sf: str) -> DataFrame:
-    return signatures.dense_sentence(tables.table(spark, sf, "documents"), ["the", "and"]).select("doc_id", _r("share"))
+    return signatures.dense_sentence(tables.table(spark, sf, "documents"), ["the", "and"]).select("doc_id", "sentence", _r("share"))
 
 
 def w_lead_snippet(spark: SparkSession, sf: str) -> DataFrame:
-    return signatures.lead_snippet(tables.table(spark, sf, "documents"), 10).select("doc_id", F.length("snippet").cast("bigint").alias("chars"))
+    return signatures.lead_snippet(tables.table(spark, sf, "documents"), 10).select("doc_id", "snippet")
 
 
 def _arrivals(spark: SparkSession, sf: str) -> DataFrame:
@@ -480,6 +623,29 @@ def w_topic_counts_window(spark: SparkSession, sf: str) -> DataFrame:
     return topic_counts(_arrivals(spark, sf).withColumnRenamed("node", "leaf"), width="1 day").select("start", "node", "docs")
 
 
+def w_topic_sessions(spark: SparkSession, sf: str) -> DataFrame:
+    """Runs of arrivals of each topic without a pause of an hour."""
+    from topictree.streaming.stream import topic_counts
+
+    return topic_counts(_arrivals(spark, sf).withColumnRenamed("node", "leaf"), session="1 hour").select("start", "node", "docs")
+
+
+def w_rolling_error(spark: SparkSession, sf: str) -> DataFrame:
+    """Error of the root's decisions over a stream of judged documents, kept as state for each node."""
+    from topictree.streaming.stream import file_stream, rolling_error, run
+
+    t, _, routed = _routed(spark, sf)
+    at, out = shared_path(spark, "judged"), shared_path(spark, "rolling")
+    first = lambda c: F.element_at(F.split(c, "/"), 2)
+    rows = _judged(t, routed).select(F.concat(F.lit("/"), first(F.col("truth"))).alias("parent"), (F.col("truth") != F.col("judged")).cast("int").alias("wrong"))
+    rows.repartition(3).write.parquet(at)
+    kind = "parent string, seen bigint, error double"
+    spark.createDataFrame([], kind).write.parquet(out)
+    stream = rolling_error(file_stream(spark, at, "parent string, wrong int", files_per_batch=1), last=100_000)
+    run(stream, lambda batch, number: batch.write.mode("append").parquet(out), mode="update")
+    return spark.read.schema(kind).parquet(out).groupBy("parent").agg(F.max("seen").alias("seen"), F.max_by("error", "seen").alias("error")).select("parent", "seen", _r("error"))
+
+
 def w_stream_train(spark: SparkSession, sf: str) -> DataFrame:
     """Counters from a document stream; the same as from the table."""
     from topictree.streaming.stream import file_stream, train_stream
@@ -537,5 +703,6 @@ def w_topic_rollup(spark: SparkSession, sf: str) -> DataFrame:
 
 QUERIES = {k: v for k, v in list(globals().items()) if k.startswith("w_")} | {
     "w_greedy": _way("greedy"), "w_beam": _way("beam"), "w_best_first": _way("best_first"), "w_confident": _way("confident"), "w_deep_best_leaf": _way("best_leaf"),
+    "w_classify_freq": _classify_by("freq"), "w_classify_mi": _classify_by("mi"), "w_classify_chi2": _classify_by("chi2"),
     "w_features_mi": _criterion("mi"), "w_features_chi2": _criterion("chi2"), "w_features_freq": _criterion("freq"),
 }
