@@ -211,3 +211,28 @@ def test_secret_scan(docs, none):
     assert sorted((str(r.doc_id), r.start, r.length) for r in got) == want
     assert {r.doc_id: r.is_secret for r in got} == {15: True, 16: True, 17: False, 18: True}
     assert secrets.scan(none).count() == 0
+
+
+def test_secret_features_agree_with_plain_python(spark):
+    words = spark.createDataFrame([("the", 50), ("that", 20), ("hat", 5), ("tea", 1)], "word string, n bigint")
+    n = collections.Counter()
+    for w, k in (("the", 50), ("that", 20), ("hat", 5), ("tea", 1)):
+        for a, b in zip(w, w[1:], strict=False):
+            n[a, b] += k
+    signs = "abcdefghijklmnopqrstuvwxyz0-"
+    own = {b: (sum(n[a, b] for a in signs) + 0.5) / (sum(n.values()) + 14) for b in signs}
+    ln = {(a, b): math.log((n[a, b] + 28 * own[b]) / (sum(n[a, c] for c in signs) + 28)) for a in signs for b in signs}
+    found = [(1, "thethattea00"), (2, "AKIA7Q9Z/x+1"), (3, "password=Hat3hat3hat"), (4, "x" * 20)]
+    rows = spark.createDataFrame([(i, c, "", "", True, "", "") for i, c in found], "id bigint, candidate string, left2 string, left1 string, given boolean, right1 string, path string")
+    got = {r.id: r for r in secrets.featured(rows, words).collect()}
+    triples = {w[k : k + 3] for w in ("the", "that", "hat", "tea") for k in range(len(w) - 2)}
+    for i, c in found:
+        s = c.partition("=")[2] or c
+        plain = re.sub("[^a-z0]", "-", re.sub("[0-9]", "0", s.lower()))
+        assert got[i].flow == pytest.approx(sum(ln[a, b] for a, b in zip(plain, plain[1:], strict=False)) / (len(plain) - 1))
+        letters = re.sub("[^a-z]", "", s.lower())
+        parts = [letters[k : k + 3] for k in range(len(letters) - 2)]
+        assert got[i].cover == pytest.approx(sum(x in triples for x in parts) / len(parts))
+        assert got[i].distinct * len(s) == pytest.approx(len(set(s))) and got[i].digit * len(s) == pytest.approx(sum(x.isdigit() for x in s))
+        runs = len(re.findall("[a-z]+|[A-Z]+|[0-9]+|[^a-zA-Z0-9]+", s))
+        assert got[i].moves * len(s) == pytest.approx(runs) and got[i].size == len(s)

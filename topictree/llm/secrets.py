@@ -2,18 +2,20 @@
 
 Only DataFrame functions and the JVM's forest are used. Candidates are unbroken runs of 16 or
 more key characters with a digit, or of capitals and digits. For each one the forest sees its
-length, shares of character classes, transitions between classes, distinct characters, the share
+length, shares of character classes, transitions between classes, the mean log probability of its
+character transitions under a table learned from the dictionary, distinct characters, the share
 of its letter triples that words of the corpus' dictionary have (dictionary coverage), the path,
 the assigned name and the neighbouring words. It is trained from labelled findings; ``findings``
 may be given, otherwise ``synthetic_findings`` makes labelled ones by rule: keys, tokens and
 passwords among numbers, digests, identifiers, file names, placeholders and long words.
 
 The dictionary is the ``dictionary_words`` most frequent words of all documents; its triples (at
-most 26**3 rows) are what is broadcast.
+most 26**3 rows), its character transitions (28**2) and its words are what is broadcast.
 
 Defined results: null or empty texts have no findings; null paths count as empty; null doc_ids
 keep their findings. Rows that repeat give repeated findings. Offsets count characters of the
-whole text. Extra columns are ignored. Texts are scanned whole; the secret itself leaves the
+whole text. Ties: a score of exactly ``cut`` is a secret; of equally frequent words the dictionary takes the
+first by name. An empty table gives an empty result. Extra columns are ignored, whatever their names. Texts of any length are scanned whole; the secret itself leaves the
 operator only masked and as a digest.
 """
 
@@ -35,7 +37,7 @@ BENIGN = r"(?i)(commit|sha\d*|md5|digest|checksum|hash|uuid|guid|isbn|card|phone
 PLACEHOLDER = r"(?i)(example|dummy|x{4}|placeholder|changeme|sample|your[_-]|0{6}|1234567|abcdef0|redacted|todo)"
 PREFIX = r"^(AKIA|ASIA|ghp_|gho_|xox[abp]-|sk_live_|sk-|AIza|glpat-|eyJ)"
 TEST_PATH = r"(?i)(^|[/_.-])(tests?|examples?|fixtures?|docs?|samples?|mocks?)([/_.-]|$)"
-FEATURES = ["size", "upper", "lower", "digit", "sign", "moves", "distinct", "hex", "cover", "named", "benign", "placeholder", "prefix", "assigned", "test_path", "slashes", "left_known", "right_known"]
+FEATURES = ["size", "upper", "lower", "digit", "sign", "moves", "flow", "distinct", "hex", "cover", "named", "benign", "placeholder", "prefix", "assigned", "test_path", "slashes", "left_known", "right_known"]
 
 
 def candidates(docs: DataFrame, path: str | None) -> DataFrame:
@@ -65,6 +67,25 @@ def triples(word: Column) -> Column:
     return F.transform(F.sequence(F.lit(1), F.length(word) - 2), lambda i: F.substring(word, i, F.lit(3)))
 
 
+def character_pairs(word: Column) -> Column:
+    """Neighbouring characters in lower case, digits as 0 and signs as -."""
+    plain = F.regexp_replace(F.regexp_replace(F.lower(word), "[0-9]", "0"), "[^a-z0]", "-")
+    return F.transform(F.sequence(F.lit(1), F.length(plain) - 1), lambda i: F.substring(plain, i, F.lit(2)))
+
+
+def transitions(words: DataFrame) -> DataFrame:
+    """(pair, ln_p): the chance of a character after another one in the dictionary's running words, smoothed by its own share; 28 x 28 rows."""
+    seen = words.where(F.length("word") >= 2).select("n", F.explode(character_pairs(F.col("word"))).alias("pair")).groupBy("pair").agg(F.sum("n").alias("n"))
+    signs = F.lit("abcdefghijklmnopqrstuvwxyz0-")
+    sign = lambda k: F.substring(signs, k.cast("int") + 1, F.lit(1))
+    grid = words.sparkSession.range(28 * 28).select(F.concat(sign(F.floor(F.col("id") / 28)), sign(F.col("id") % 28)).alias("pair"))
+    n, before, after = F.coalesce("n", F.lit(0)), Window.partitionBy(F.substring("pair", 1, 1)), Window.partitionBy(F.substring("pair", 2, 1))
+    every = grid.join(F.broadcast(seen), "pair", "left").withColumn("n", n)  # as many rows
+    every = every.select("pair", "n", F.sum("n").over(before).alias("n_a"), F.sum("n").over(after).alias("n_b")).crossJoin(F.broadcast(seen.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("all"))))  # one row
+    alone = (F.col("n_b") + 0.5) / (F.col("all") + 14)  # the character's own share
+    return every.select("pair", F.log((F.col("n") + 28 * alone) / (F.col("n_a") + 28)).alias("ln_p"))
+
+
 def featured(found: DataFrame, words: DataFrame) -> DataFrame:
     """``found`` with the columns of FEATURES; every row needs a unique ``id``."""
     assigned = F.regexp_extract("candidate", r"^([A-Za-z_\-]{2,})[=](.{8,})$", 1)
@@ -73,9 +94,11 @@ def featured(found: DataFrame, words: DataFrame) -> DataFrame:
     known = F.broadcast(words.select(F.explode(triples(F.col("word"))).alias("triple")).distinct())  # at most 26**3 rows
     parts = x.where(F.length("letters") >= 3).select("id", F.explode(triples(F.col("letters"))).alias("triple"))
     cover = parts.join(known.withColumn("hit", F.lit(1.0)), "triple", "left").groupBy("id").agg((F.sum("hit") / F.count(F.lit(1))).alias("cover"))
+    steps = x.where(F.length("secret") >= 2).select("id", F.explode(character_pairs(F.col("secret"))).alias("pair"))
+    flow = steps.join(F.broadcast(transitions(words)), "pair").groupBy("id").agg(F.avg("ln_p").alias("flow"))
     few = F.broadcast(words.select(F.col("word"), F.lit(1.0).alias("known")))  # at most ``dictionary_words`` rows
     bare = lambda c: F.lower(F.regexp_replace(c, r"[^A-Za-z]", ""))
-    x = x.join(cover, "id", "left").withColumn("l", bare("left1")).withColumn("r", bare("right1"))
+    x = x.join(cover, "id", "left").join(flow, "id", "left").withColumn("l", bare("left1")).withColumn("r", bare("right1"))
     x = x.join(few.select(F.col("word").alias("l"), F.col("known").alias("left_known")), "l", "left").join(few.select(F.col("word").alias("r"), F.col("known").alias("right_known")), "r", "left")
     n = F.length("secret")
     share = lambda pattern: (F.length(F.regexp_replace("secret", pattern, "")) / n)
@@ -84,7 +107,7 @@ def featured(found: DataFrame, words: DataFrame) -> DataFrame:
     flag = lambda c: c.cast("double")
     return x.select(
         *found.columns, "name", "secret", n.cast("double").alias("size"), share("[^A-Z]").alias("upper"), share("[^a-z]").alias("lower"), share("[^0-9]").alias("digit"), share("[A-Za-z0-9]").alias("sign"),
-        (F.length(classes) / n).alias("moves"), (F.size(F.array_distinct(F.split("secret", ""))) / n).alias("distinct"), flag(F.col("secret").rlike("^[0-9a-f]+$")).alias("hex"), F.coalesce("cover", F.lit(0.0)).alias("cover"),
+        (F.length(classes) / n).alias("moves"), F.coalesce("flow", F.lit(0.0)).alias("flow"), (F.size(F.array_distinct(F.split("secret", ""))) / n).alias("distinct"), flag(F.col("secret").rlike("^[0-9a-f]+$")).alias("hex"), F.coalesce("cover", F.lit(0.0)).alias("cover"),
         flag(near.rlike(NAMED)).alias("named"), flag(near.rlike(BENIGN)).alias("benign"), flag(F.col("candidate").rlike(PLACEHOLDER)).alias("placeholder"), flag(F.col("secret").rlike(PREFIX)).alias("prefix"),
         flag((F.col("name") != "") | F.col("given")).alias("assigned"), flag(F.col("path").rlike(TEST_PATH)).alias("test_path"), (F.length("secret") - F.length(F.regexp_replace("secret", "/", ""))).cast("double").alias("slashes"),
         F.coalesce("left_known", F.lit(0.0)).alias("left_known"), F.coalesce("right_known", F.lit(0.0)).alias("right_known"),
@@ -140,7 +163,7 @@ def synthetic_findings(spark: SparkSession, words: DataFrame, n: int = 6000) ->
 
 def forest(spark: SparkSession, words: DataFrame, findings: DataFrame | None = None, *, trees: int = 40, depth: int = 8) -> RandomForestClassificationModel:
     """Trains the forest; ``findings``: candidate, left2, left1, given, right1, path, label."""
-    given = synthetic_findings(spark, words) if findings is None else findings.withColumn("id", F.monotonically_increasing_id())
+    given = synthetic_findings(spark, words) if findings is None else written(findings.withColumn("id", F.monotonically_increasing_id()), "secret-findings")  # ids are joined: they must not be made twice
     rows = written(featured(given, words).select("label", *FEATURES), "secret-training").coalesce(2)
     x = VectorAssembler(inputCols=FEATURES, outputCol="features").transform(rows)
     return RandomForestClassifier(numTrees=trees, maxDepth=depth, seed=11, featureSubsetStrategy="sqrt").fit(x)
