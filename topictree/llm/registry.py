@@ -5,8 +5,16 @@ from __future__ import annotations
 from topictree.llm import decontamination, exact_dedup, html_extraction, language_model, near_dup, packing, quality, secrets, suffix_dedup, toxicity
 
 
+def pipeline(spark, sf_dir: str):
+    """All stages of the pipeline over the documents."""
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict:
     return {
+        "pipeline": pipeline,
         "op1_secret_scan": secrets.op1_secret_scan,
         "op2_language_model": language_model.op2_language_model,
         "op3_html_extraction": html_extraction.op3_html_extraction,
