@@ -320,3 +320,150 @@ def test_plans_have_no_cartesian_and_push_columns(spark, corpus, tmp_path):
     plan = stats.frequency(stats.bag(spark.read.parquet(path)), spark.read.parquet(path).select("doc_id", "node"))._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "unused_col" not in plan and "Python" not in plan
     assert train(corpus.drop("part").withColumn("part", F.lit(0).cast("bigint"))).scores.count() > 0
+
+
+def test_prefix_sums_by_blocks(spark):
+    rows = [(g, k, (k * 7) % 5 + 1) for g in ("a", "b") for k in range(1, 40)]
+    df = spark.createDataFrame(rows, "g string, rank bigint, n bigint")
+    for keys in (["g"], []):
+        got = stats.prefix_sums(df if keys else df.where("g = 'a'"), keys, "rank", "n", "upto", block=4).collect()
+        for r in got:
+            assert r.upto == sum(n for g, k, n in rows if g == r.g and k <= r["rank"])
+
+
+def test_ranks_by_parts_are_the_same(parts):
+    from topictree.operators.discriminants import rank_parts
+
+    _, _, _, freq, total, scores = parts
+    want = sorted(map(tuple, scores.collect()))
+    assert sorted(map(tuple, discriminants(freq, total, parts=5).collect())) == want
+    assert rank_parts(total) is None and rank_parts(total, rows=2) > 2
+
+
+def test_upsert_and_compaction(parts):
+    _, bags, _, freq, _, _ = parts
+    log = maintain.ingest(bags.where("part = 1"), parts[1].select("doc_id").distinct().limit(0).selectExpr("doc_id", "'/a/x' as node"))
+    assert maintain.upsert(freq, log).count() == freq.count()
+    log = maintain.negative(freq.where("node = '/a/x'"))
+    a = {(r.node, r.term): r.smc for r in maintain.upsert(freq, log).collect()}
+    b = {(r.node, r.term): r.smc for r in maintain.fold(freq.unionByName(log)).collect()}
+    assert a == b and not any(n == "/a/x" for n, _ in a)
+    c = maintain.compaction(freq, log).first()
+    assert c.logged == freq.count() + c.appended and c.folded == len(b) and c.ratio == pytest.approx(c.folded / c.logged)
+
+
+def test_budget_split_keeps_within_and_beats_common_prefixes(parts, corpus):
+    rows, bags, own, freq, total, scores = parts
+    held = corpus.where("part = 1").select("doc_id", "node")
+    curve = cutoff.cutoff_curve(bags.where("part = 1"), held, scores, freq, total).cache()
+    for budget in (5, 40, 10_000):
+        got = router.budget_split(curve, freq, scores, budget).collect()
+        assert sum(r.cells for r in got) <= budget and len(got) == 3
+        errors = sum(r.errors for r in got)
+        at = {}
+        for r in curve.collect():
+            at.setdefault(r.parent, []).append((r.k, r.errors))
+        per = {}
+        for r in scores.collect():
+            kids = {x.node for x in freq.where(freq.term == r.term).collect() if x.node != "/" and (x.node.rsplit("/", 1)[0] or "/") == r.parent} if budget == 40 else set()
+            per.setdefault(r.parent, {})[r["rank"]] = len(kids)
+        if budget == 10_000:
+            assert errors == sum(min(e for _, e in v) for v in at.values())
+        if budget == 40:
+            for k in range(0, 12):  # one length for all nodes
+                cells = sum(sum(n for rank, n in p.items() if rank <= k) for p in per.values())
+                if cells <= budget:
+                    assert errors <= sum(max(v, key=lambda x: (x[0] <= k, x[0]))[1] for v in at.values())
+
+
+def test_cross_validation_sums_the_folds(spark, corpus):
+    from topictree.functions.columns import fold_of
+    from topictree.plans.training import cross_validated
+
+    grid = [0, 3, 50]
+    got = {(r.parent, r.k): (r.errors, r.held_out) for r in cross_validated(corpus, grid).collect()}
+    bags, want = stats.bag(corpus).cache(), collections.defaultdict(lambda: [0, 0])
+    fold = fold_of(F.concat(F.lit("cv-"), F.col("doc_id").cast("string")), 3)
+    for k in range(3):
+        own, held = corpus.where(fold != k).select("doc_id", "node"), corpus.where(fold == k).select("doc_id", "node")
+        freq = stats.frequency(bags.where(fold != k), own)
+        total = stats.totals(freq, own)
+        for r in cutoff.cutoff_grid(bags.where(fold == k), held, discriminants(freq, total), freq, total, grid).collect():
+            want[r.parent, r.k][0] += r.errors
+            want[r.parent, r.k][1] += r.held_out
+    assert got == {k: tuple(v) for k, v in want.items()}
+
+
+def test_threshold_curve(spark):
+    scored = spark.createDataFrame([(1, "/a", math.log(0.7)), (1, "/b", math.log(0.3)), (2, "/a", math.log(0.4)), (2, "/b", math.log(0.6))], "doc_id bigint, node string, logp double")
+    truth = spark.createDataFrame([(1, "/a"), (2, "/a"), (2, "/b")], "doc_id bigint, node string")
+    got = {r.threshold: (r.returned, r.hits, r.precision, r.recall) for r in measures.threshold_curve(scored, truth, [0.35, 0.65, 0.9]).collect()}
+    assert got == {0.35: (3, 3, 1.0, 1.0), 0.65: (1, 1, 1.0, pytest.approx(1 / 3))}
+
+
+def test_truncated_svd_agrees_with_numpy(parts):
+    import numpy as np
+
+    from topictree.baselines.latent import truncated_svd
+
+    rows = parts[1].select("doc_id", "term", "frac").collect()
+    docs, terms = sorted({r.doc_id for r in rows}), sorted({r.term for r in rows})
+    x = np.zeros((len(docs), len(terms)))
+    for r in rows:
+        x[docs.index(r.doc_id), terms.index(r.term)] = r.frac
+    u, s, _ = np.linalg.svd(x, full_matrices=False)
+    z, values = truncated_svd(parts[1], r=3, extra=12, passes=4)
+    assert np.allclose(values, s[:3], rtol=2e-3)
+    got = {r.doc_id: r.z for r in z.collect()}
+    mine = np.array([got[d] for d in docs])
+    for k in range(2):
+        assert abs(np.corrcoef(mine[:, k], u[:, k])[0, 1]) > 0.99
+
+
+def test_labels_dealt_by_shares(spark):
+    from topictree.operators.discriminants import dealt_labels
+
+    labels = spark.createDataFrame([(i, "/a" if i % 4 else "/b") for i in range(4000)], "doc_id bigint, node string")
+    n = {r.node: r["count"] for r in dealt_labels(labels, 1).groupBy("node").count().collect()}
+    assert sum(n.values()) == 4000 and abs(n["/a"] - 3000) < 120
+    a, b = ({r.doc_id: r.node for r in dealt_labels(labels, k).collect()} for k in (1, 2))
+    assert a != b
+
+
+def test_large_trees_are_walked(parts, corpus, monkeypatch):
+    _, bags, _, freq, total, scores = parts
+    m = router.node_models(freq, total, take_features(scores, 20))
+    docs = corpus.where("part = 2").select("doc_id")
+    want = sorted((r.doc_id, r.leaf, round(r.logp, 6)) for r in router.classify(bags.where("part = 2"), docs, m).collect())
+    monkeypatch.setattr(router, "GRID_NODES", 2)
+    assert sorted((r.doc_id, r.leaf, round(r.logp, 6)) for r in router.classify(bags.where("part = 2"), docs, m).collect()) == want
+
+
+def test_patterns_match_one_path(spark, tmp_path):
+    """A folder with a slash at its end, beside one whose name begins alike; and one file alone."""
+    from topictree.streaming.stream import as_pattern, file_stream, run
+
+    for name in ("plain", "plain2"):
+        spark.range(5).coalesce(1).write.parquet(str(tmp_path / name))
+    one = next(str(p) for p in (tmp_path / "plain2").iterdir() if p.name.startswith("part-"))
+    for k, at in enumerate((str(tmp_path / "plain") + "/", one)):
+        out = str(tmp_path / f"out-{k}")
+        run(file_stream(spark, at, "id bigint"), lambda b, number, out=out: b.write.mode("append").parquet(out))
+        assert spark.read.parquet(out).count() == 5
+    assert as_pattern("/a[1]/b/") == "/a\\[1\\]/[b]"
+
+
+def test_no_plan_has_one_task_for_growing_rows(spark, parts, corpus):
+    """Exchanges to a single partition stand only before aggregates of one row or windows over blocks; no nested loops over documents."""
+    _, bags, own, freq, total, scores = parts
+    m = router.node_models(freq, total, take_features(scores, 20))
+    plans = {
+        "ranks": discriminants(freq, total, parts=3),
+        "edges at a level": router.edges(bags, own, m, at=own.selectExpr("doc_id", "concat('/', substring(node, 2, 0)) as parent")),
+        "signatures": signatures.signature_set(bags, own.withColumnRenamed("node", "set_id"), freq, total),
+        "recommend": search.recommend(search.profiles(own.selectExpr("doc_id % 7 as user_id", "doc_id"), own.withColumnRenamed("node", "leaf"))),
+        "upsert": maintain.upsert(freq, freq),
+    }
+    for name, df in plans.items():
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan and "SinglePartition" not in plan, name
