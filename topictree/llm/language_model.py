@@ -133,13 +133,17 @@ def seat(c: np.ndarray, mass: np.ndarray, d: float, rng) -> np.ndarray:
     t = (c > 0).astype(np.float64)
     at = np.flatnonzero(c > 1)
     i, m, k = np.ones(len(at)), np.maximum(mass[at], 1e-300), np.ones(len(at))
-    while len(at):
+    while len(at) > 8:
         gap = rng.geometric(np.clip(rng.beta(m, i - d * k), 1e-12, 1))
         i = i + gap
         opened = i <= c[at]
         t[at[opened]] += 1
         go = i < c[at]
-        at, i, m, k = at[go], i[go], m[go], k[go] + 1
+        at, i, m, k = at[go], i[go], m[go], k[go] + 1  # every one that goes on has opened a table
+    for e, seated, weight, tables in zip(at.tolist(), i.tolist(), m.tolist(), k.tolist(), strict=True):  # the few longest, one by one
+        while (seated := seated + rng.geometric(min(max(rng.beta(weight, seated - d * tables), 1e-12), 1))) <= c[e]:
+            tables += 1
+        t[e] = tables
     return t
 
 
@@ -301,7 +305,7 @@ def opened_entries(row) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]
 class ScoredCorpus:
     """A fitted model over one documents table and its scores."""
 
-    def __init__(self, docs: DataFrame, *, slice_chars: int = 6_000_000, shard_tokens: int = 1_500_000, burn: int = 2, keep: int = 3):
+    def __init__(self, docs: DataFrame, *, slice_chars: int = 6_000_000, shard_tokens: int = 1_500_000, burn: int = 1, keep: int = 3):
         self.spark, self.burn, self.keep, self.slice_chars, self.shard_tokens = docs.sparkSession, burn, keep, slice_chars, shard_tokens
         self.docs = kernel.plain_rows(docs, "doc_id", "text", F.coalesce(kernel.in_fold(5, 1), F.lit(False)).alias("held"))
         self.survey()
@@ -502,14 +506,15 @@ def scored_piece(row, states: list[Totals], burn: int, below: float) -> Iterator
     else:
         at = np.full(len(own), -1)
     w = np.repeat(at[raw[held:]], np.frombuffer(row.times, np.uint32))
-    place = seats.located(w, np.frombuffer(row.context, np.uint16).astype(np.int64))
-    p, n = np.zeros(len(w)), 0
+    key, of = np.unique(w << 16 | np.frombuffer(row.context, np.uint16), return_inverse=True)
+    place = seats.located(key >> 16, key & 0xFFFF)
+    p, n = np.zeros(len(key)), 0
     for k, totals in enumerate(states[:-1]):
         seats.sweep(totals, np.random.default_rng([int(row.shard), k]))
         if k >= burn:
             p += seats.probability(states[k + 1], place)
             n += 1
-    model = np.log10(p / n)
+    model = np.log10(p / n)[of]
     of_word = np.append(np.bincount(word, c, minlength=len(words)), 0)
     plain, known = np.log10((of_word + 0.5) / below)[w], (w >= 0).astype(np.float64)
     doc = np.frombuffer(row.doc, np.uint16) & (TRAIN - 1)
