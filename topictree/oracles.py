@@ -318,5 +318,10 @@ SELECT a + b AS logged, c AS folded, round(c / (a + b), 6) AS ratio, b AS append
     "w_contrast_brands": digest("SELECT CAST(p_partkey AS BIGINT) AS doc_id, CASE p_brand WHEN 'Brand#11' THEN 'a' ELSE 'b' END AS set_id FROM part WHERE p_brand IN ('Brand#11', 'Brand#12')", 10, corpus("(SELECT CAST(p_partkey AS BIGINT) AS p, p_name FROM part)", "'/'", key="p", text="p_name")),
     "w_topic_sessions": f"""WITH up AS (SELECT ts, {UP.format('leaf')} AS node FROM ({ARRIVE})), cut AS (SELECT ts, node, CASE WHEN ts - lag(ts) OVER (PARTITION BY node ORDER BY ts) <= INTERVAL 1 HOUR THEN 0 ELSE 1 END AS new FROM up),
 run AS (SELECT ts, node, sum(new) OVER (PARTITION BY node ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM cut) SELECT min(ts) AS start, node, count(*) AS docs FROM run GROUP BY node, g""",
+    "w_topic_of": f"{RUN} SELECT doc_id, leaf FROM best",
+    "w_term_ids": f"{steps(corpus())} SELECT (SELECT count(DISTINCT term) FROM bag) AS terms, CAST(0 AS BIGINT) AS shared, (SELECT count(*) FROM bag) AS rows",
+    "w_stratified": f"{steps(corpus())} SELECT node, part, count(*) AS docs FROM (SELECT node, CASE WHEN k <= 10 THEN 0 WHEN k <= 16 THEN 1 ELSE 2 END::BIGINT AS part FROM (SELECT node, row_number() OVER (PARTITION BY node ORDER BY md5(CAST(doc_id AS VARCHAR)), doc_id) AS k FROM docs)) GROUP BY node, part",
+    "w_poisson": f"{steps(corpus())} SELECT doc_id, n, round(n * ln(rate) - rate - lgamma(n + 1), 5) AS ll FROM (SELECT doc_id, n FROM bag WHERE term = 'the') CROSS JOIN (SELECT sum(n) / count(*) AS rate FROM bag WHERE term = 'the')",
+    "w_log_likelihood_full": ORACLES["w_log_likelihood"].replace("round(coalesce(v, 0) - size", "round(coef + coalesce(v, 0) - size").replace("SELECT doc_id, sum(n) AS size FROM", "SELECT doc_id, sum(n) AS size, lgamma(sum(n) + 1) - sum(lgamma(n + 1)) AS coef FROM"),
     "w_rolling_error": f"{RUN} SELECT '/' || string_split(truth, '/')[2] AS parent, count(*) AS seen, round(avg(CASE WHEN truth <> judged THEN 1.0 ELSE 0.0 END), 6) AS error FROM judged GROUP BY 1",
 }

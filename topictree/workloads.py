@@ -6,11 +6,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from topictree.baselines.cosine import cosine_classify, cosine_scores
-from topictree.functions.columns import ROOT, fold_of, stemmed
+from topictree.functions.columns import ROOT, fold_of, poisson_logpmf, stemmed
 from topictree.operators import cutoff, maintain, measures, router, search, signatures, stats
 from topictree.operators.discriminants import noise_terms, permutation_floor, take_features
 from topictree.oracles import ORACLES  # noqa: F401  (read by the driver's entry)
-from topictree.plans.training import train
+from topictree.plans.training import stratified, train
 from topictree.session import shared_path, written
 from topictree.sources import tables
 
@@ -623,6 +623,43 @@ def w_topic_counts_window(spark: SparkSession, sf: str) -> DataFrame:
     return topic_counts(_arrivals(spark, sf).withColumnRenamed("node", "leaf"), width="1 day").select("start", "node", "docs")
 
 
+def w_topic_of(spark: SparkSession, sf: str) -> DataFrame:
+    """Test documents by the column function that classifies on demand; the same as in the plan."""
+    from topictree.functions.udfs import topic_of
+
+    c = written(tables.tone_tree(spark, sf), "tone")
+    t = train(c)
+    f = topic_of(t.model(take_features(t.scores, K)))
+    return c.where("part = 2").select("doc_id", f("text").alias("leaf"))
+
+
+def w_term_ids(spark: SparkSession, sf: str) -> DataFrame:
+    """Terms, ids that two of them share, and rows that come back from ids."""
+    bags = written(stats.bag(tables.tone_tree(spark, sf)), "bags")
+    d = stats.term_dictionary(bags.select("term"))
+    one = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+    back = stats.decode(stats.encode(bags), d).join(bags.select("doc_id", "term"), ["doc_id", "term"], "left_semi")
+    return one(d, "terms").crossJoin(one(stats.collisions(d), "shared")).crossJoin(one(back, "rows"))  # one row each
+
+
+def w_stratified(spark: SparkSession, sf: str) -> DataFrame:
+    """Documents by leaf and part when each leaf gives as many to training and to the choice of cutoffs."""
+    return stratified(tables.tone_tree(spark, sf), 10, 6).groupBy("node", "part").agg(F.count(F.lit(1)).alias("docs"))
+
+
+def w_poisson(spark: SparkSession, sf: str) -> DataFrame:
+    """Log probability of each document's count of a word under a Poisson law at its mean rate."""
+    bags = written(stats.bag(tables.tone_tree(spark, sf)), "bags")
+    rate = bags.where("term = 'the'").agg((F.sum("n") / F.count(F.lit(1))).alias("rate"))
+    return bags.where("term = 'the'").crossJoin(F.broadcast(rate)).select("doc_id", "n", F.round(poisson_logpmf(F.col("n"), F.col("rate")), 5).alias("ll"))  # one row
+
+
+def w_log_likelihood_full(spark: SparkSession, sf: str) -> DataFrame:
+    """Log likelihoods with the multinomial coefficient."""
+    t = train(tables.tone_tree(spark, sf))
+    return router.log_likelihood(t.part_bags(2), t.freq, t.total, full=True).select("doc_id", "node", _r("ll", 4))
+
+
 def w_topic_sessions(spark: SparkSession, sf: str) -> DataFrame:
     """Runs of arrivals of each topic without a pause of an hour."""
     from topictree.streaming.stream import topic_counts
