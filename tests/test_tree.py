@@ -467,3 +467,20 @@ def test_no_plan_has_one_task_for_growing_rows(spark, parts, corpus):
     for name, df in plans.items():
         plan = df._jdf.queryExecution().executedPlan().toString()
         assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan and "SinglePartition" not in plan, name
+
+
+def test_topic_of_agrees_with_the_plan(parts, corpus):
+    from topictree.functions.udfs import topic_of
+
+    _, bags, _, freq, total, scores = parts
+    m = router.node_models(freq, total, take_features(scores, 20))
+    want = {r.doc_id: r.leaf for r in router.classify(bags, corpus.select("doc_id"), m).collect()}
+    assert {r.doc_id: r.leaf for r in corpus.select("doc_id", topic_of(m)("text").alias("leaf")).collect()} == want
+    with pytest.raises(ValueError):
+        topic_of(m, max_cells=3)
+
+
+def test_counted_lists(spark):
+    docs = spark.createDataFrame([(1, "b a b"), (2, ""), (3, None), (2**53 + 1, "é É x")], "doc_id bigint, text string")
+    got = sorted(map(tuple, stats.bag(docs, strategy="inline").collect()))
+    assert got == sorted(map(tuple, stats.bag(docs).collect())) and (2**53 + 1, "é", 2, 3, 2 / 3) in got
