@@ -484,3 +484,37 @@ def test_counted_lists(spark):
     docs = spark.createDataFrame([(1, "b a b"), (2, ""), (3, None), (2**53 + 1, "é É x")], "doc_id bigint, text string")
     got = sorted(map(tuple, stats.bag(docs, strategy="inline").collect()))
     assert got == sorted(map(tuple, stats.bag(docs).collect())) and (2**53 + 1, "é", 2, 3, 2 / 3) in got
+
+
+def test_growing_tables_are_merged_not_broadcast(spark, corpus, tmp_path):
+    """However much Spark may broadcast, only nations and regions go through the driver; dealt rows aren't counted by running their shuffle."""
+    from topictree.sources import tables
+
+    d = str(tmp_path)
+    made = {
+        "lineitem": ([(1, 1), (1, 2), (2, 2), (3, 1), (4, 1)], "l_orderkey bigint, l_partkey bigint"),
+        "part": ([(1, "red pin"), (2, "blue pin")], "p_partkey bigint, p_name string"),
+        "orders": ([(1, 1), (2, 2), (3, None), (4, 9)], "o_orderkey bigint, o_custkey bigint"),
+        "customer": ([(1, 1), (2, 2), (3, 1)], "c_custkey bigint, c_nationkey int"),
+        "nation": ([(1, "PERU", 1), (2, "CHINA", 2)], "n_nationkey int, n_name string, n_regionkey int"),
+        "region": ([(1, "AMERICA"), (2, "ASIA")], "r_regionkey int, r_name string"),
+    }
+    for name, (rows, kind) in made.items():
+        spark.createDataFrame(rows, kind).write.parquet(f"{d}/{name}.parquet")
+    own = corpus.select("doc_id", "node")
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "1g")
+    try:
+        orders = tables.order_tree(spark, d)
+        assert plan(orders).count("BroadcastHashJoin") == 2 and plan(orders).count("SortMergeJoin") == 3
+        for many in (False, True):
+            assert "BroadcastHashJoin" not in plan(stats.frequency(stats.bag(corpus), own, many=many))
+        assert {(r.doc_id, " ".join(sorted(r.text.split())), r.node) for r in orders.collect()} == {(1, "blue pin pin red", "/AMERICA/PERU"), (2, "blue pin", "/ASIA/CHINA")}
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    spark.sparkContext.setJobGroup("dealt", "dealt")
+    try:
+        dealt = spark.range(10).groupBy("id").count()
+        assert tables.spread(dealt) is dealt and not spark.sparkContext.statusTracker().getJobIdsForGroup("dealt")
+    finally:
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)

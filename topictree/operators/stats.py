@@ -100,11 +100,13 @@ def frequency(bags: DataFrame, labels: DataFrame, *, many: bool = False, exact:
     Documents are folded at their label first and that much smaller table is carried up the
     tree: the sums are additive. With ``many`` a document may have several labels; it then
     counts once at each common ancestor, so those documents are folded by membership.
+    Both sides grow with the corpus, and a bag has many more rows than Spark expects of its
+    texts: they are merged, never broadcast through the driver.
     """
     if many:
-        out = bags.join(memberships(labels), "doc_id").groupBy("node", "term").agg(*_measures(F.col("frac"), exact))
+        out = bags.join(memberships(labels).hint("merge"), "doc_id").groupBy("node", "term").agg(*_measures(F.col("frac"), exact))
     else:
-        out = roll_up(bags.join(labels.select("doc_id", "node"), "doc_id").groupBy("node", "term").agg(*_measures(F.col("frac"), exact)))
+        out = roll_up(bags.join(labels.select("doc_id", "node").hint("merge"), "doc_id").groupBy("node", "term").agg(*_measures(F.col("frac"), exact)))
     out = out.where(F.col("smc") >= min_docs) if min_docs > 1 else out
     return out.select("node", "term", "smc", "snc", F.col("sf1").cast("double").alias("sf1"), F.col("sf2").cast("double").alias("sf2"))
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -20,7 +22,12 @@ def read_any(spark: SparkSession, path: str, kind: str = "parquet", **options) -
 
 
 def spread(df: DataFrame) -> DataFrame:
-    """A scan of fewer tasks than cores is dealt out; a large one stays where it is."""
+    """A scan of fewer tasks than cores is dealt out; a large one stays where it is.
+
+    Rows that a shuffle has dealt out already are left alone: to count their tasks would run that shuffle.
+    """
+    if re.search(r"(?<!Broadcast)Exchange", df._jdf.queryExecution().executedPlan().toString()):
+        return df
     cores = df.sparkSession.sparkContext.defaultParallelism
     return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
 
@@ -72,9 +79,10 @@ def page_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
 def order_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Orders as bags of their parts' words under region / nation of the customer."""
     t = lambda n: table(spark, sf_dir, n)
-    words = t("lineitem").join(t("part").select("p_partkey", "p_name"), F.col("l_partkey") == F.col("p_partkey")).groupBy("l_orderkey").agg(F.concat_ws(" ", F.collect_list("p_name")).alias("text"))
+    words = t("lineitem").join(t("part").select("p_partkey", "p_name").hint("merge"), F.col("l_partkey") == F.col("p_partkey")).groupBy("l_orderkey").agg(F.concat_ws(" ", F.collect_list("p_name")).alias("text"))
     place = t("customer").join(F.broadcast(t("nation")), F.col("c_nationkey") == F.col("n_nationkey")).join(F.broadcast(t("region")), F.col("n_regionkey") == F.col("r_regionkey"))  # nations and regions are 25 and 5 rows
-    rows = words.join(t("orders").select("o_orderkey", "o_custkey"), F.col("l_orderkey") == F.col("o_orderkey")).join(place.select("c_custkey", "n_name", "r_name"), F.col("o_custkey") == F.col("c_custkey"))
+    orders = t("orders").select("o_orderkey", "o_custkey").join(place.select("c_custkey", "n_name", "r_name").hint("merge"), F.col("o_custkey") == F.col("c_custkey"))  # before the texts: they are shuffled once less
+    rows = words.join(orders.hint("merge"), F.col("l_orderkey") == F.col("o_orderkey"))
     return corpus(rows, F.concat(F.lit("/"), "r_name", F.lit("/"), "n_name"), key="l_orderkey")
 
 
