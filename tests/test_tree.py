@@ -518,3 +518,22 @@ def test_growing_tables_are_merged_not_broadcast(spark, corpus, tmp_path):
         assert tables.spread(dealt) is dealt and not spark.sparkContext.statusTracker().getJobIdsForGroup("dealt")
     finally:
         spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+
+
+def test_notify_makes_no_pairs_before_the_answer(spark):
+    """The same as pair by pair, for documents of several topics, repeated rows and users without an id; no exchange or group holds (document, user)."""
+    leaves = ["/a/x", "/a/y", "/a/x/deep", "/b/x", "/b", "/c", None]
+    draw = random.Random(5)
+    routed = [(None if i == 59 else i, draw.choice(leaves)) for i in range(60) for _ in range(1 + i % 3)] + [(1, "/a/x"), (1, "/a/x")]
+    wanted = [(None if u == 24 else u, node) for u in range(25) for node in draw.sample(["/", "/a", "/a/x", "/a/y", "/b", "/b/x", "/d"], 1 + u % 3)] + [(3, "/a"), (3, "/a")]
+    plain = {}
+    for doc, leaf in routed:
+        for user, node in wanted if leaf else []:
+            if node in up(leaf):
+                plain[doc, user] = max(plain.get((doc, user), "/"), node, key=lambda n: (len(n), n))
+    got = search.notify(spark.createDataFrame(routed, "doc_id bigint, leaf string"), spark.createDataFrame(wanted, "user_id bigint, node string"))
+    rows = got.collect()
+    assert got.columns == ["doc_id", "user_id", "node"] and len(rows) == len(plain) and {(r.doc_id, r.user_id): r.node for r in rows} == plain
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    held = [line for line in plan.splitlines() if "Exchange" in line or "Aggregate" in line]
+    assert held and not any("doc_id#" in line and "user_id#" in line for line in held) and "CartesianProduct" not in plan

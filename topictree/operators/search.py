@@ -40,16 +40,29 @@ def bin_results(found: DataFrame, routed: DataFrame) -> DataFrame:
 
 def profiles(history: DataFrame, routed: DataFrame, *, min_weight: float = 0.0) -> DataFrame:
     """(user_id, node, weight): share of a user's documents under each topic; history: user_id, doc_id."""
-    rows = history.select("user_id", "doc_id").distinct().join(routed.select("doc_id", "leaf"), "doc_id")
+    rows = history.select("user_id", "doc_id").distinct().join(routed.select("doc_id", "leaf").hint("merge"), "doc_id")
     size = rows.groupBy("user_id").agg(F.count(F.lit(1)).alias("size"))
     up = rows.select("user_id", F.explode(ancestors(F.col("leaf"))).alias("node")).where(F.col("node") != ROOT).groupBy("user_id", "node").agg(F.count(F.lit(1)).alias("n"))
-    return up.join(size, "user_id").select("user_id", "node", (F.col("n") / F.col("size")).alias("weight")).where(F.col("weight") >= min_weight)
+    return up.join(size.hint("merge"), "user_id").select("user_id", "node", (F.col("n") / F.col("size")).alias("weight")).where(F.col("weight") >= min_weight)
 
 
 def notify(routed: DataFrame, wanted: DataFrame) -> DataFrame:
-    """(doc_id, user_id, node): users whose profile holds a document's topic or one above it; the deepest match."""
-    at = routed.select("doc_id", F.explode(ancestors(F.col("leaf"))).alias("node"))
-    return at.join(wanted.select("user_id", "node"), "node").groupBy("doc_id", "user_id").agg(F.max_by("node", F.struct(F.length("node"), "node")).alias("node"))
+    """(doc_id, user_id, node): users whose profile holds a document's topic or one above it; the deepest match.
+
+    Documents of the same topics tell the same users the same, so the deepest match is found once
+    for each set of topics that occurs and each user. A row of the answer is then made where it is
+    returned: lists of about 1,024 of a set's users, deepest matches first, go to every part of its
+    documents, and pairs are neither shuffled nor grouped.
+    """
+    parts = int(routed.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    docs = routed.where(F.col("leaf").isNotNull()).groupBy("doc_id").agg(F.array_sort(F.collect_set("leaf")).alias("topics"))
+    above = docs.select("topics").distinct().withColumn("leaf", F.explode("topics")).select("topics", F.explode(ancestors(F.col("leaf"))).alias("node")).distinct()
+    match = above.join(wanted.select("user_id", "node"), "node").groupBy("topics", "user_id").agg(F.max_by("node", F.struct(F.length("node"), "node")).alias("node"))
+    lists = match.groupBy("topics").agg(F.ceil(F.count(F.lit(1)) / 1024).alias("lists"))
+    told = match.join(lists, "topics").groupBy("topics", F.pmod(F.xxhash64("user_id"), F.col("lists")).alias("list")).agg(F.array_sort(F.collect_list(F.struct((-F.length("node")).alias("above"), "node", "user_id"))).alias("users"))
+    dealt = told.select("topics", "users", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part")).repartition(parts, "topics", "part")
+    asked = docs.withColumn("part", F.pmod(F.xxhash64("doc_id"), F.lit(parts)).cast("int")).repartition(parts, "topics", "part")
+    return asked.join(dealt.hint("merge"), ["topics", "part"]).select("doc_id", F.explode("users").alias("u")).select("doc_id", "u.user_id", "u.node")
 
 
 def recommend(profile: DataFrame, n: int = 3) -> DataFrame:

@@ -614,7 +614,7 @@ def w_lead_snippet(spark: SparkSession, sf: str) -> DataFrame:
 
 def _arrivals(spark: SparkSession, sf: str) -> DataFrame:
     """Labelled documents with their arrival time: the event whose id is theirs."""
-    return tables.tone_tree(spark, sf).join(tables.table(spark, sf, "events").select(F.col("event_id").alias("doc_id"), "ts", "user_id"), "doc_id")
+    return tables.tone_tree(spark, sf).join(tables.table(spark, sf, "events").select(F.col("event_id").alias("doc_id"), "ts", "user_id").hint("merge"), "doc_id")
 
 
 def w_topic_counts_window(spark: SparkSession, sf: str) -> DataFrame:
@@ -714,7 +714,7 @@ def w_profiles(spark: SparkSession, sf: str) -> DataFrame:
 
 def w_profile_notify(spark: SparkSession, sf: str) -> DataFrame:
     """Users to tell of documents that carry a topic of their profile."""
-    a = _arrivals(spark, sf)
+    a = written(_arrivals(spark, sf).select("doc_id", "node", "part", "user_id"), "arrivals")
     early, late = a.where("part <> 2"), a.where("part = 2")
     wanted = search.profiles(early.select("user_id", "doc_id"), early.select("doc_id", F.col("node").alias("leaf")), min_weight=0.5)
     return search.notify(late.select("doc_id", F.col("node").alias("leaf")), wanted)
